@@ -1,14 +1,12 @@
-"""What several operators share: tables, shared storage, connected components."""
+"""What several operators share: tables and connected components."""
 
 from __future__ import annotations
 
-import atexit
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from runcube.session import Scratch
+
 #: White space in the contracts: space and U+0009 to U+000D.
 WORD = r"[^\x20\x09-\x0D]+"
 
@@ -17,49 +15,9 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share.
-
-    The cluster names it in spark.checkpoint.dir. Only where that is unset, as
-    in tests on one machine, a temporary folder takes its place.
-    """
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    if named:
-        return named
-    now = spark.sparkContext._jsc.sc().getCheckpointDir()
-    if now.isDefined():
-        return now.get()
-    own = "file://" + tempfile.mkdtemp(prefix="runcube-")
-    spark.sparkContext.setCheckpointDir(own)
-    return own
-
-
-def _delete(spark: SparkSession, path: str) -> None:
-    jvm = spark._jvm
-    at = jvm.org.apache.hadoop.fs.Path(path)
-    at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
-
-
-class Scratch:
-    """Tables written to the shared folder to cut lineage; lost executors lose nothing."""
-
-    def __init__(self, spark: SparkSession, name: str):
-        self.spark, self.root = spark, f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-        atexit.register(self._at_exit)
-
-    def write(self, df: DataFrame, name: str) -> DataFrame:
-        path = f"{self.root}/{name}"
-        df.write.mode("overwrite").parquet(path)
-        return self.spark.read.schema(df.schema).parquet(path)
-
-    def drop(self, name: str) -> None:
-        _delete(self.spark, f"{self.root}/{name}")
-
-    def _at_exit(self) -> None:
-        try:
-            _delete(self.spark, self.root)
-        except Exception:  # the session may be gone by then
-            pass
+def let(name: str, value: str, body: str) -> str:
+    """SQL that computes a value once for all its uses in ``body``, those in lambdas too."""
+    return f"transform(array({value}), {name} -> {body})[0]"
 
 
 def components(spark: SparkSession, edges: DataFrame, scratch: Scratch) -> DataFrame:
@@ -102,6 +60,6 @@ def components(spark: SparkSession, edges: DataFrame, scratch: Scratch) -> DataF
     ).distinct()
 
 
-def crc_mod(doc_id: str | Column, k: int) -> Column:
+def crc_mod(doc_id: str, k: int) -> Column:
     """crc32 of the id as text, modulo k: the hold-out rule of the labelled tasks."""
-    return F.crc32(F.col(doc_id).cast("string").cast("binary") if isinstance(doc_id, str) else doc_id.cast("string").cast("binary")) % k
+    return F.crc32(F.coalesce(F.col(doc_id).cast("string"), F.lit("")).cast("binary")) % k
