@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from runcube.functions import codec
 from runcube.model import Cube
+from runcube.session import Scratch
 from runcube.sources.dictionary import Dim, build, encode
 
 
@@ -30,10 +31,6 @@ class Stored:
     rows: DataFrame
 
 
-def _summed(df: DataFrame, dims: list[Dim], **measures) -> DataFrame:
-    return df.groupBy(*[d.name for d in dims]).agg(*[m.cast("bigint").alias(n) for n, m in measures.items()])
-
-
 def orders_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
     o, c = table(spark, sf_dir, "orders"), table(spark, sf_dir, "customer")
     return o.join(c, o.o_custkey == c.c_custkey).select(
@@ -41,8 +38,6 @@ def orders_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 _ORDERS = [Dim("nation", "code"), Dim("segment"), Dim("priority"), Dim("status"), Dim("year", "code")]
-_COUNT = {"cnt": F.count}
-
 
 def shape(name: str) -> tuple:
     """(rows, dims, measures as SQL) of a named cube."""
@@ -104,10 +99,11 @@ def rows(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def load(spark: SparkSession, sf_dir: str, name: str, measures: tuple[str, ...] | None = None, **storage) -> Stored:
-    """Ingest a named cube; only the named measures are carried."""
+    """Ingest a named cube and store it; only the named measures are carried. The source is scanned once."""
     _, dims, all_measures = shape(name)
     names = tuple(measures or all_measures)
-    cells = rows(spark, sf_dir, name).select(*[d.name for d in dims], *names)
+    scratch = Scratch(spark, name)
+    cells = scratch.write(rows(spark, sf_dir, name).select(*[d.name for d in dims], *names), "cells")
     cube, books = build(cells, dims, names, **storage)
     seg = codec.compress(encode(cells, cube, books, {m: m for m in names}), cube)
-    return Stored(cube, seg, books, cells)
+    return Stored(cube, scratch.write(seg, "segments"), books, cells)
