@@ -111,6 +111,8 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Voters:
                 yield pa.RecordBatch.from_arrays([pa.array([r.tobytes() for r in x], pa.binary()), part.column(1)], names=["x", "y"])
 
     rows = _sampled(docs, labels, "quality", 5, 0, sample).mapInArrow(vectors, "x binary, y int").collect()
+    if not rows:
+        return Voters(None, None, None, None, None, true[1] / (true[0] + true[1]))
     rows.sort(key=lambda r: (r.y, bytes(r.x)))
     x, y = np.stack([np.frombuffer(r.x, np.float32) for r in rows]).astype(float), np.array([r.y for r in rows])
     share = true[1] / (true[0] + true[1])
