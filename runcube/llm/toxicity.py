@@ -6,7 +6,7 @@ blanks. The lexicon is learned from labelled rows that are not held out, at most
 ``SAMPLE`` of each label, chosen by the hash of their ids: words and word
 beginnings whose share among toxic texts is beyond chance, weighted by log
 odds. A match inside an exception phrase does not count; of matches that begin
-at one place the heaviest counts. The sum is normalised by length, and a
+at one place the heaviest counts, and each word counts once. The sum is normalised by length, and a
 logistic curve fitted on the same sample turns it into a score.
 
 Rows: a null or empty text has sum 0 and the score that goes with it. Repeated
@@ -24,12 +24,14 @@ from collections import Counter
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from runcube.llm.common import crc_mod, table
+from runcube.session import Scratch
 
-SAMPLE, MAX_TERMS, CUT = 6000, 4000, 0.7
+SAMPLE, MAX_TERMS, LEAST, CUT = 8000, 4000, 3.0, 0.7
 #: Phrases in which a lexicon word is harmless.
 EXCEPTIONS = ("trash can", "trash bin", "trash bag", "pond scum", "soap scum", "circus clown", "clown fish", "sore loser", "idiot proof", "stupid simple")
 #: Letters of other scripts, and digits and signs, that are read as these.
@@ -75,7 +77,7 @@ class Lexicon:
             found.add_word(t, (len(t), w))
         for e in self.exceptions:
             e = f" {' '.join(folded(e))} "
-            found.add_word(e, (len(e), found.get(e)[1] if e in found else None, True))
+            found.add_word(e, (len(e), None))
         if len(found):
             found.make_automaton()
         return found if len(found) else None
@@ -86,17 +88,19 @@ class Lexicon:
         words = folded(text)
         if matcher is None or not words:
             return 0.0
+        flat = f" {' '.join(words)} "
         best: dict[int, float] = {}
         harmless = []
-        for end, value in matcher.iter(f" {' '.join(words)} "):
+        for end, value in matcher.iter(flat):
             start = end - value[0] + 1
-            if len(value) == 3:
+            if value[1] is None:
                 harmless.append((start, end))
             elif value[1] > best.get(start, 0.0):
                 best[start] = value[1]
         if harmless:
             best = {s: w for s, w in best.items() if not any(a <= s < b for a, b in harmless)}
-        return sum(best.values()) / math.sqrt(1 + len(words) / 100) if best else 0.0
+        own = {flat[s:flat.index(" ", s + 1)]: w for s, w in best.items()}
+        return sum(own.values()) / math.sqrt(1 + len(words) / 100) if own else 0.0
 
     def score(self, total: float) -> float:
         z = self.curve[0] * total + self.curve[1]
@@ -122,6 +126,14 @@ def learn(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, max_terms: i
     if len(true) < 2:
         return Lexicon({})
 
+    def sign(batches):
+        for b in batches:
+            mark = [min((xxhash.xxh64_intdigest(" ".join(w[i:i + 3]).encode("utf-8", "surrogatepass"), 9) for i in range(max(1, len(w) - 2))), default=0) >> 1 for w in map(folded, b.column(0).to_pylist())]
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(mark, pa.int64())], names=["text", "y", "mark"])
+
+    # Copies of one text would make all of its words look telling: most of them share their least word triple.
+    single = rows.mapInArrow(sign, "text string, y int, mark long").dropDuplicates(["mark", "y"]).select("text", "y")
+
     def count(batches):
         for b in batches:
             for lo in range(0, b.num_rows, 500):
@@ -134,10 +146,13 @@ def learn(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, max_terms: i
 
     n = {y: min(sample, true[y]) for y in (0, 1)}
     odd = F.log((F.col("toxic") + 0.1) / n[1]) - F.log((F.col("clean") + 0.5) / n[0])
-    # Beyond chance: as many of a term's texts toxic as the share among all of them would give once in a thousand terms.
-    chance = F.col("toxic") * -math.log(n[1] / (n[0] + n[1])) - F.col("clean") * 2
-    counted = rows.mapInArrow(count, "term string, clean long, toxic long").groupBy("term").agg(F.sum("clean").alias("clean"), F.sum("toxic").alias("toxic"))
-    kept = counted.where(F.col("toxic") >= 3).select("term", odd.alias("weight"), "toxic", chance.alias("sure")).where("weight > 1.5 and sure > 5")
+    # Beyond chance: the likelihood ratio against the toxic share of all texts has to outweigh the number of terms tried.
+    share, both = n[1] / (n[0] + n[1]), F.col("toxic") + F.col("clean")
+    ratio = F.col("toxic") * F.log(F.col("toxic") / both / share) + F.when(F.col("clean") > 0, F.col("clean") * F.log(F.col("clean") / both / (1 - share))).otherwise(0.0)
+    counted = single.mapInArrow(count, "term string, clean long, toxic long").groupBy("term").agg(F.sum("clean").alias("clean"), F.sum("toxic").alias("toxic")).where(F.col("toxic") >= 2)
+    counted = Scratch(docs.sparkSession, "lexicon").write(counted, "terms")
+    tried = math.log(1 + counted.count())
+    kept = counted.select("term", odd.alias("weight"), "toxic", ratio.alias("ratio")).where((F.col("weight") > LEAST) & (F.col("ratio") > tried))
     weights = {r.term: min(r.weight, 6.0) for r in kept.orderBy(F.desc(F.col("weight") * F.log1p("toxic")), "term").limit(max_terms).collect()}
     lexicon = Lexicon(weights)
 
