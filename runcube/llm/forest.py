@@ -8,13 +8,13 @@ become cosines by one more coordinate, from the largest norm.
 
 The budget is fitted on ``SAMPLE`` queries: their exact neighbours are found in
 one scan of all vectors, and the smallest budget at which the ascent would have
-met ``RECALL`` of them is taken. Every row is indexed. Sizes of nodes are
-counted, for the levels about where the sample stopped, before the search, so
-that a query knows its level. Equal vectors are one class with its smallest
+met ``RECALL`` of them is taken. Every row is indexed. A first pass over strings
+alone counts each query's candidates level by level, so that the search knows
+where its ascent ends; levels lie about where the sample's queries stopped. Equal vectors are one class with its smallest
 ids, as many as an answer can hold, so a vector that a third of all rows have
 makes one candidate.
 
-For the search, a tree is cut at the highest level any query stops at. A node
+Trees are cut at the highest level that the sample allows. A node
 there that holds more than ``CELL`` vectors or queries is dealt to several
 cells, vectors times queries, each vector meeting each query in exactly one. In
 a cell the strings are sorted, a query's node is one slice, and the slice is
@@ -157,50 +157,42 @@ def search(rows: DataFrame, queries: DataFrame, top: int = TOP, id_col: str = "v
     forest = Forest(facts.dim, facts.norm)
     budget, low, high = calibrate(index, ask, forest, top, recall=recall)
 
-    def nodes(batches):
-        for b in batches:
-            strings = forest.index(_vectors(b.column(1)))
-            for level in range(low, high + 1):
-                for t in range(forest.trees):
-                    node, n = np.unique(strings[:, t] >> np.uint64(forest.depth - level), return_counts=True)
-                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(n), t, np.int32)), pa.array(np.full(len(n), level, np.int32)), pa.array(node.astype(np.int64)), pa.array(n)], names=["tree", "level", "node", "n"])
+    depth, shift = forest.depth, np.uint64(forest.depth - low)
 
-    def paths(batches):
-        for b in batches:
-            strings, c = forest.query(_vectors(b.column(1))), b.column(0).to_numpy()
-            for level in range(low, high + 1):
-                for t in range(forest.trees):
-                    yield pa.RecordBatch.from_arrays(
-                        [pa.array(c), pa.array(np.full(len(c), t, np.int32)), pa.array(np.full(len(c), level, np.int32)), pa.array((strings[:, t] >> np.uint64(forest.depth - level)).astype(np.int64))], names=["q", "tree", "level", "node"])
-
-    sizes = index.mapInArrow(nodes, "tree int, level int, node long, n long").groupBy("tree", "level", "node").agg(F.sum("n").alias("n"))
-    level = ask.mapInArrow(paths, "q long, tree int, level int, node long").join(sizes, ["tree", "level", "node"]).groupBy("q", "level").agg(F.sum("n").alias("n"))
-    level = level.groupBy("q").agg(F.max(F.when(F.col("n") >= budget, F.col("level"))).alias("level"))
-    level = scratch.write(level.select(F.col("q").alias("class_id"), F.coalesce("level", F.lit(low)).alias("level")), "levels")
-    coarse = level.agg(F.min("level")).first()[0]
-    if coarse is None:
-        coarse = low
-    shift = np.uint64(forest.depth - coarse)
-
-    def placed(of, with_level):
+    def placed(of, full):
+        """A row for each vector and tree: its node at the lowest level, its string, and in full the vector and level."""
         def run(batches):
             for b in batches:
-                c, v = b.column(0), _vectors(b.column(1))
-                strings = of(v)
+                strings = of(_vectors(b.column(1)))
                 for t in range(forest.trees):
-                    cols = [c, b.column(1), pa.array(np.full(len(c), t, np.int32)), pa.array((strings[:, t] >> shift).astype(np.int64)), pa.array(strings[:, t].astype(np.int64))]
-                    yield pa.RecordBatch.from_arrays(cols + ([b.column(2)] if with_level else []), names=["class_id", "vec", "tree", "node", "string", "level"][:5 + with_level])
+                    cols = [b.column(0), pa.array(np.full(len(strings), t, np.int32)), pa.array((strings[:, t] >> shift).astype(np.int64)), pa.array(strings[:, t].astype(np.int64))]
+                    yield pa.RecordBatch.from_arrays(cols + (b.columns[1:] if full else []), names=["class_id", "tree", "node", "string", "vec", "level"][:len(cols) + full * (b.num_columns - 1)])
         return run
 
-    kinds = "class_id long, vec array<double>, tree int, node long, string long"
-    have = index.select("class_id", "vec").mapInArrow(placed(forest.index, False), kinds)
-    want = ask.join(level, "class_id").select("class_id", "vec", "level").mapInArrow(placed(forest.query, True), kinds + ", level int")
+    thin = "class_id long, tree int, node long, string long"
+    wide = thin + ", vec array<double>"
+    have, want = index.mapInArrow(placed(forest.index, False), thin), ask.mapInArrow(placed(forest.query, False), thin)
     deal = have.groupBy("tree", "node").agg(F.count("*").alias("n")).join(want.groupBy("tree", "node").agg(F.count("*").alias("k")), ["tree", "node"])
     deal = scratch.write(deal.select("tree", "node", F.ceil(F.col("n") / CELL).cast("int").alias("parts"), F.ceil(F.col("k") / CELL).cast("int").alias("turns")), "cells")
     salt = lambda n: F.pmod(F.xxhash64("class_id"), F.col(n)).cast("int")
-    have = have.join(deal, ["tree", "node"]).withColumn("part", salt("parts")).withColumn("turn", F.explode(F.expr("sequence(0, turns - 1)")))
-    want = want.join(deal, ["tree", "node"]).withColumn("turn", salt("turns")).withColumn("part", F.explode(F.expr("sequence(0, parts - 1)")))
-    depth = forest.depth
+    key = ["tree", "node", "part", "turn"]
+
+    def dealt(have, want):
+        have = have.join(deal, ["tree", "node"]).withColumn("part", salt("parts")).withColumn("turn", F.explode(F.expr("sequence(0, turns - 1)")))
+        want = want.join(deal, ["tree", "node"]).withColumn("turn", salt("turns")).withColumn("part", F.explode(F.expr("sequence(0, parts - 1)")))
+        return have.drop("parts", "turns").groupBy(*key).cogroup(want.drop("parts", "turns").groupBy(*key))
+
+    levels = range(low, high + 1)
+
+    def sizes(a: pa.Table, b: pa.Table) -> pa.Table:
+        """How many vectors share each level's prefix with each query."""
+        string, own = np.sort(a["string"].to_numpy()), b["string"].to_numpy()
+        n = [np.searchsorted(string, ((own >> depth - x) + 1) << depth - x) - np.searchsorted(string, own >> depth - x << depth - x) for x in levels]
+        return pa.table([b["class_id"].to_numpy(), *n], schema=pa.schema([("q", pa.int64()), *((f"n{x}", pa.int64()) for x in levels)]))
+
+    n = dealt(have, want).applyInArrow(sizes, ", ".join(["q long", *(f"n{x} long" for x in levels)])).groupBy("q").agg(*[F.sum(f"n{x}").alias(f"n{x}") for x in levels])
+    stop = F.coalesce(*[F.when(F.col(f"n{x}") >= budget, F.lit(x)) for x in reversed(levels)], F.lit(low))
+    level = scratch.write(n.select(F.col("q").alias("class_id"), stop.cast("int").alias("level")), "levels")
 
     def meet(a: pa.Table, b: pa.Table) -> pa.Table:
         kind = pa.schema([("q", pa.int64()), ("c", pa.int64()), ("s", pa.float64())])
@@ -210,7 +202,7 @@ def search(rows: DataFrame, queries: DataFrame, top: int = TOP, id_col: str = "v
         order = np.argsort(string, kind="stable")
         string, c, v = string[order], a["class_id"].to_numpy()[order], _vectors(a["vec"].combine_chunks())[order]
         q, own, lev, w = b["class_id"].to_numpy(), b["string"].to_numpy(), b["level"].to_numpy(), _vectors(b["vec"].combine_chunks())
-        width = (depth - lev).astype(np.int64)
+        width = depth - lev.astype(np.int64)
         lo = np.searchsorted(string, own >> width << width)
         hi = np.searchsorted(string, ((own >> width) + 1) << width)
         out = []
@@ -231,8 +223,8 @@ def search(rows: DataFrame, queries: DataFrame, top: int = TOP, id_col: str = "v
             return kind.empty_table()
         return pa.table([np.concatenate(x) for x in zip(*out)], schema=kind)
 
-    key = ["tree", "node", "part", "turn"]
-    found = have.select(*key, "class_id", "vec", "string").groupBy(*key).cogroup(want.select(*key, "class_id", "vec", "string", "level").groupBy(*key)).applyInArrow(meet, "q long, c long, s double")
+    asking = ask.join(level, "class_id").select("class_id", "vec", "level").mapInArrow(placed(forest.query, True), wide + ", level int")
+    found = dealt(index.select("class_id", "vec").mapInArrow(placed(forest.index, True), wide), asking).applyInArrow(meet, "q long, c long, s double")
     # one product can differ in its last bits from cell to cell: the classes are chosen by one of them, the score comes from the vectors
     found = found.groupBy("q", "c").agg(F.max("s").alias("s"))
     found = found.withColumn("place", F.row_number().over(W.partitionBy("q").orderBy(F.desc("s"), "c"))).where(F.col("place") <= top + 1).select("q", "c")
