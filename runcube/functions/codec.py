@@ -8,6 +8,8 @@ is not stored. Null is a value like any other and compared null-safely.
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
@@ -28,6 +30,16 @@ def kept(cells: DataFrame, cube: Cube) -> DataFrame:
     return cells.where(~F.col("v").eqNullSafe(_constant(cube)))
 
 
+def with_frequent_constant(cells: DataFrame, cube: Cube) -> Cube:
+    """The cube with its most frequent value as constant; cells without a row count for the present constant."""
+    there = cells.groupBy("v").agg(F.count("*").alias("n")).orderBy(F.desc("n"), F.col("v").asc_nulls_last()).first()
+    if there is None:
+        return cube
+    own = cells.agg(F.count("*").alias("all"), F.coalesce(F.sum(F.col("v").eqNullSafe(_constant(cube)).cast("long")), F.lit(0)).alias("same")).first()
+    missing = cube.cells * len(cube.measures) - own["all"] + own["same"]
+    return cube if missing >= there["n"] else replace(cube, constant=there["v"])
+
+
 def with_segments(cells: DataFrame, cube: Cube) -> DataFrame:
     return cells.withColumn("seg", F.call_function("div", F.col("lp"), F.lit(cube.seg_cells).cast("bigint")))
 

@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from runcube.functions import codec, linear, sqlsurface
 from runcube.functions.prefix import following, ranged
-from runcube.model import Env, Params
+from runcube.model import Axis, Cube, Env, Params
 from runcube.operators import aggregate, algebra, baseline, search, transpose
 from runcube.plans import chooser, cost, ledger, request, runs
 from runcube.session import Scratch
@@ -285,6 +285,29 @@ def _(spark, sf):
     return baseline.dense_2d_exploded(tables.table(spark, sf, "embeddings"), "vec_id", "embedding").withColumn("val", F.round(F.col("val") * 1000000).cast("bigint"))
 
 
+_WIDE = 50
+
+
+@query("tr_many_measures", f"""WITH n AS (SELECT (max(vec_id) + 1) // {_WIDE} AS rows FROM embeddings)
+    SELECT 'd' || (i - 1) AS measure, (vec_id % {_WIDE} * rows + vec_id // {_WIDE})::BIGINT AS tag, round(embedding[i]::DOUBLE * 1000000)::BIGINT AS v
+    FROM embeddings, range(1, 65) t(i), n WHERE round(embedding[i]::DOUBLE * 1000000)::BIGINT <> 0""")
+def _(spark, sf):
+    """Each component of the vectors as a measure of its own: all are turned by one plan."""
+    e = tables.table(spark, sf, "embeddings")
+    n = e.agg(F.max("vec_id")).first()[0] + 1
+    cells = e.select(F.col("vec_id").alias("lp"), F.posexplode("embedding").alias("d", "x")).select(F.concat(F.lit("d"), F.col("d").cast("string")).alias("measure"), "lp", F.round(F.col("x").cast("double") * 1000000).cast("bigint").alias("v"))
+    cube = Cube((Axis("row", n // _WIDE, "code"), Axis("slot", _WIDE, "code")), tuple(f"d{i}" for i in range(64)), target=500)
+    seg, new = transpose.subrun_merge(codec.compress(cells, cube), cube, (1, 0))
+    return codec.decode(seg, new).select("measure", F.col("lp").alias("tag"), "v")
+
+
+@query("frequent_constant", f"WITH c AS (SELECT cnt AS v, count(*) AS n FROM ({ROWS['c_line']}) GROUP BY 1), z AS (WITH {coded('c_line')} SELECT c0 * c1 * c2 * c3 * c4 AS t FROM c), m AS (SELECT (t - (SELECT sum(n) FROM c))::BIGINT AS gone FROM z) SELECT (CASE WHEN gone >= (SELECT max(n) FROM c) THEN 0 ELSE (SELECT v FROM c ORDER BY n DESC, v LIMIT 1) END)::BIGINT AS constant FROM m")
+def _(spark, sf):
+    s = tables.load(spark, sf, "c_line", ("cnt",))
+    cube = codec.with_frequent_constant(encode(s.rows, s.cube, s.books, {"cnt": "cnt"}), s.cube)
+    return spark.createDataFrame([(cube.constant,)], "constant long")
+
+
 # --- subruns ----------------------------------------------------------------------------------
 
 def _runs(cards, order, plan):
