@@ -88,3 +88,30 @@ def split_late(df: DataFrame, time: str, seen: str, delay_s: int) -> tuple[DataF
     """Rows in time, and rows more than ``delay_s`` behind the newest seen before them: the latter go to a delta cube."""
     behind = F.col(seen).cast("long") - F.col(time).cast("long")
     return df.where(behind <= delay_s), df.where(behind > delay_s)
+
+
+def open_segments(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(kind, user, day, hour, cnt) through open segments: the state of a key is the dense counts of its day.
+
+    A batch gives the new state of the keys it touched; the latest of each key
+    counts, so a batch that is replayed changes nothing.
+    """
+    import pandas as pd
+    from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
+
+    def add(key, parts, state: GroupState):
+        counts = list(state.get[0]) if state.exists else [0] * 24
+        for p in parts:
+            for h, n in p["hour"].value_counts().items():
+                counts[int(h)] += int(n)
+        state.update((counts,))
+        yield pd.DataFrame({"kind": [key[0]], "user": [key[1]], "day": [key[2]], "counts": [counts]})
+
+    scratch = Scratch(spark, "stream-open")
+    own = events(spark, sf_dir).select(
+        F.col("event_type").alias("kind"), F.col("user_id").alias("user"), F.datediff(F.to_date("ts"), F.lit("1970-01-01").cast("date")).alias("day"), F.hour("ts").alias("hour"))
+    touched = own.groupBy("kind", "user", "day").applyInPandasWithState(add, "kind string, user long, day int, counts array<long>", "counts array<long>", "update", GroupStateTimeout.NoTimeout)
+    touched.writeStream.outputMode("update").foreachBatch(lambda b, no: b.write.mode("overwrite").parquet(f"{scratch.root}/out/batch={no}")).option(
+        "checkpointLocation", f"{scratch.root}/state").trigger(availableNow=True).start().awaitTermination()
+    last = spark.read.parquet(f"{scratch.root}/out").groupBy("kind", "user", "day").agg(F.max_by("counts", "batch").alias("counts"))
+    return last.select("kind", "user", "day", F.posexplode("counts").alias("hour", "cnt")).where("cnt > 0")

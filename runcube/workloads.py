@@ -711,6 +711,9 @@ def _(spark, sf):
     return stream.streamed_cells(spark, sf)
 
 
+query("stream_open_segments", SQL["stream_load"])(stream.open_segments)
+
+
 @query("stream_late", "WITH e AS (SELECT ts, event_type, max(ts) OVER (ORDER BY event_id ROWS UNBOUNDED PRECEDING) AS seen FROM events) SELECT event_type AS key, count(*) FILTER (WHERE seen - ts > INTERVAL 1 DAY)::BIGINT AS late, count(*) FILTER (WHERE seen - ts <= INTERVAL 1 DAY)::BIGINT AS in_time FROM e GROUP BY 1")
 def _(spark, sf):
     e = tables.table(spark, sf, "events").withColumn("at", F.col("ts").cast("timestamp"))
