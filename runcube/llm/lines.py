@@ -122,7 +122,8 @@ def repeated(docs: DataFrame, narrow: int = 64, **how) -> DataFrame:
 
 
 def dedup_lines(docs: DataFrame, narrow: int = 64, min_left: int = MIN_LEFT, **how) -> DataFrame:
-    """All rows and columns; text without repeated chunks, removed_lines, removed_words, left_out (too little is left)."""
+    """All rows and columns, text without repeated chunks; then removed_lines, removed_words and left_out (too
+    little is left), with underscores behind a name that the rows have already."""
     scratch = Scratch(docs.sparkSession, "lines")
     keys = scratch.write(repeated(docs, narrow, **how), "repeated")
     marks = _emit(docs, False, how, narrow).join(keys, ["high", "low"]).where("times > 1 or doc_id <> first_doc").groupBy(
@@ -159,7 +160,10 @@ def dedup_lines(docs: DataFrame, narrow: int = 64, min_left: int = MIN_LEFT, **h
             yield pa.RecordBatch.from_arrays(cols, names=[*(f"c{i}" for i in range(len(names))), "removed_lines", "removed_words", "left_out"])
 
     out = wide.mapInArrow(run, schema)
-    return out.toDF(*names, "removed_lines", "removed_words", "left_out")
+    more = ["removed_lines", "removed_words", "left_out"]
+    while clash := {n.lower() for n in names} & set(more):
+        more = [n + "_" * (n in clash) for n in more]
+    return out.toDF(*names, *more)
 
 
 def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -85,6 +85,11 @@ def test_line_dedup(spark, texts, narrow):
         assert all(n <= max(allowed[d], n * (d is None)) for d, _, n, _ in got)
 
 
+def test_line_dedup_names(spark):
+    docs = spark.createDataFrame([(1, "a b\nc d", 5, True)], "doc_id long, text string, removed_lines int, left_out boolean")
+    assert lines.dedup_lines(docs).columns == [*docs.columns, "removed_lines_", "removed_words", "left_out_"]
+
+
 def test_chunks_resist_shifts():
     rng = random.Random(1)
     text = [prose(rng, 8).replace("\n", " ") for _ in range(200)]
