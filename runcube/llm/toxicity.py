@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 from runcube.llm.common import crc_mod, table
 from runcube.session import Scratch
 
-SAMPLE, MAX_TERMS, LEAST, CUT = 8000, 4000, 3.0, 0.7
+SAMPLE, MAX_TERMS, LEAST, STRICT, CUT = 8000, 4000, 2.0, 0.5, 0.7
 #: Phrases in which a lexicon word is harmless.
 EXCEPTIONS = ("trash can", "trash bin", "trash bag", "pond scum", "soap scum", "circus clown", "clown fish", "sore loser", "idiot proof", "stupid simple")
 #: Letters of other scripts, and digits and signs, that are read as these.
@@ -146,12 +146,12 @@ def learn(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, max_terms: i
 
     n = {y: min(sample, true[y]) for y in (0, 1)}
     odd = F.log((F.col("toxic") + 0.1) / n[1]) - F.log((F.col("clean") + 0.5) / n[0])
-    # Beyond chance: the likelihood ratio against the toxic share of all texts has to outweigh the number of terms tried.
+    # Beyond chance: the likelihood ratio against the toxic share of all texts has to outweigh a share of the log number of terms tried.
     share, both = n[1] / (n[0] + n[1]), F.col("toxic") + F.col("clean")
     ratio = F.col("toxic") * F.log(F.col("toxic") / both / share) + F.when(F.col("clean") > 0, F.col("clean") * F.log(F.col("clean") / both / (1 - share))).otherwise(0.0)
     counted = single.mapInArrow(count, "term string, clean long, toxic long").groupBy("term").agg(F.sum("clean").alias("clean"), F.sum("toxic").alias("toxic")).where(F.col("toxic") >= 2)
     counted = Scratch(docs.sparkSession, "lexicon").write(counted, "terms")
-    tried = math.log(1 + counted.count())
+    tried = STRICT * math.log(1 + counted.count())
     kept = counted.select("term", odd.alias("weight"), "toxic", ratio.alias("ratio")).where((F.col("weight") > LEAST) & (F.col("ratio") > tried))
     weights = {r.term: min(r.weight, 6.0) for r in kept.orderBy(F.desc(F.col("weight") * F.log1p("toxic")), "term").limit(max_terms).collect()}
     lexicon = Lexicon(weights)
