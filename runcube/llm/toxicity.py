@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 from runcube.llm.common import crc_mod, table
 from runcube.session import Scratch
 
-SAMPLE, MAX_TERMS, LEAST, STRICT, CUT = 8000, 4000, 2.0, 0.5, 0.7
+SAMPLE, MAX_TERMS, LEAST, STRICT, CUT = 8000, 4000, 2.0, (1.0, 0.75, 0.5), 0.7
 #: Phrases in which a lexicon word is harmless.
 EXCEPTIONS = ("trash can", "trash bin", "trash bag", "pond scum", "soap scum", "circus clown", "clown fish", "sore loser", "idiot proof", "stupid simple")
 #: Letters of other scripts, and digits and signs, that are read as these.
@@ -120,50 +120,48 @@ def prior(labels: DataFrame, label: str, mod: int, out_mod: int) -> dict[int, in
     return {r.y: r["count"] for r in rows}
 
 
-def learn(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, max_terms: int = MAX_TERMS) -> Lexicon:
-    rows = _sampled(docs, labels, "toxic", 3, 1, sample)
-    true = prior(labels, "toxic", 3, 1)
-    if len(true) < 2:
-        return Lexicon({})
+def _signed(rows: DataFrame) -> DataFrame:
+    """(text, y, mark, fold): copies of a text mostly share their least word triple, the mark, and so their fold."""
 
-    def sign(batches):
+    def run(batches):
         for b in batches:
             mark = [min((xxhash.xxh64_intdigest(" ".join(w[i:i + 3]).encode("utf-8", "surrogatepass"), 9) for i in range(max(1, len(w) - 2))), default=0) >> 1 for w in map(folded, b.column(0).to_pylist())]
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(mark, pa.int64())], names=["text", "y", "mark"])
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(mark, pa.int64()), pa.array([m & 1 for m in mark], pa.int32())], names=["text", "y", "mark", "fold"])
 
-    # Copies of one text would make all of its words look telling: most of them share their least word triple.
-    single = rows.mapInArrow(sign, "text string, y int, mark long").dropDuplicates(["mark", "y"]).select("text", "y")
+    return rows.mapInArrow(run, "text string, y int, mark long, fold int")
 
-    def count(batches):
-        for b in batches:
-            for lo in range(0, b.num_rows, 500):
-                part, seen = b.slice(lo, 500), (Counter(), Counter())
-                for t, y in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
-                    seen[y].update(terms(folded(t)))
-                names = list(seen[0].keys() | seen[1].keys())
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(names, pa.string()), *(pa.array([s[n] for n in names], pa.int64()) for s in seen)], names=["term", "clean", "toxic"])
-
-    n = {y: min(sample, true[y]) for y in (0, 1)}
-    odd = F.log((F.col("toxic") + 0.1) / n[1]) - F.log((F.col("clean") + 0.5) / n[0])
-    # Beyond chance: the likelihood ratio against the toxic share of all texts has to outweigh a share of the log number of terms tried.
-    share, both = n[1] / (n[0] + n[1]), F.col("toxic") + F.col("clean")
-    ratio = F.col("toxic") * F.log(F.col("toxic") / both / share) + F.when(F.col("clean") > 0, F.col("clean") * F.log(F.col("clean") / both / (1 - share))).otherwise(0.0)
-    counted = single.mapInArrow(count, "term string, clean long, toxic long").groupBy("term").agg(F.sum("clean").alias("clean"), F.sum("toxic").alias("toxic")).where(F.col("toxic") >= 2)
-    counted = Scratch(docs.sparkSession, "lexicon").write(counted, "terms")
-    tried = STRICT * math.log(1 + counted.count())
-    kept = counted.select("term", odd.alias("weight"), "toxic", ratio.alias("ratio")).where((F.col("weight") > LEAST) & (F.col("ratio") > tried))
-    weights = {r.term: min(r.weight, 6.0) for r in kept.orderBy(F.desc(F.col("weight") * F.log1p("toxic")), "term").limit(max_terms).collect()}
-    lexicon = Lexicon(weights)
 
-    def measure(batches):
-        matcher = lexicon.matcher()
-        for b in batches:
-            yield pa.RecordBatch.from_arrays([pa.array([Lexicon.total(t, matcher) for t in b.column(0).to_pylist()], pa.float64()), b.column(1)], names=["x", "y"])
+def _counted(rows: DataFrame) -> DataFrame:
+    """(term, c0, t0, c1, t1): clean and toxic texts with the term, by fold."""
 
-    seen = rows.mapInArrow(measure, "x double, y int").toPandas()  # two numbers for each row of the sample
-    x, y = seen.x.to_numpy(float), seen.y.to_numpy(float)
-    w = np.where(y == 1, true[1] / n[1], true[0] / n[0]) / (true[0] + true[1]) * len(y)
+    def run(batches):
+        for b in batches:
+            for lo in range(0, b.num_rows, 500):
+                part, seen = b.slice(lo, 500), [Counter() for _ in range(4)]
+                for t, y, fold in zip(*(part.column(k).to_pylist() for k in range(3))):
+                    seen[2 * fold + y].update(terms(folded(t)))
+                names = list(set().union(*seen))
+                yield pa.RecordBatch.from_arrays([pa.array(names, pa.string()), *(pa.array([c[n] for n in names], pa.int64()) for c in seen)], names=["term", "c0", "t0", "c1", "t1"])
+
+    kinds = "term string, c0 long, t0 long, c1 long, t1 long"
+    return rows.mapInArrow(run, kinds).groupBy("term").agg(*[F.sum(c).alias(c) for c in ("c0", "t0", "c1", "t1")])
+
+
+def _weights(counted: DataFrame, clean, toxic, n: tuple[int, int], strict: float, max_terms: int) -> dict[str, float]:
+    """Terms beyond chance: the likelihood ratio against the toxic share of all texts has to
+    outweigh ``strict`` times the log number of terms tried."""
+    if not n[0] or not n[1]:
+        return {}
+    share, both = n[1] / (n[0] + n[1]), clean + toxic
+    odd = F.log((toxic + 0.1) / n[1]) - F.log((clean + 0.5) / n[0])
+    ratio = toxic * F.log(toxic / both / share) + F.when(clean > 0, clean * F.log(clean / both / (1 - share))).otherwise(0.0)
+    tried = counted.where(toxic >= 2)
+    least = strict * math.log(1 + tried.count())
+    kept = tried.select("term", odd.alias("weight"), toxic.alias("toxic"), ratio.alias("ratio")).where((F.col("weight") > LEAST) & (F.col("ratio") > least))
+    return {r.term: min(r.weight, 6.0) for r in kept.orderBy(F.desc(F.col("weight") * F.log1p("toxic")), "term").limit(max_terms).collect()}
+
+
+def _curve(x: np.ndarray, y: np.ndarray, w: np.ndarray) -> tuple[float, float]:
     a, b = 1.0, -3.0
     for _ in range(50):  # Newton steps, with a little weight on small slopes
         p = 1 / (1 + np.exp(-np.clip(a * x + b, -30, 30)))
@@ -172,7 +170,44 @@ def learn(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, max_terms: i
         h = np.array([[(v * x * x).sum() + 0.5, (v * x).sum()], [(v * x).sum(), v.sum() + 0.05]])
         step = np.clip(np.linalg.solve(h, g), -1, 1)
         a, b = a + step[0], b + step[1]
-    return Lexicon(weights, (float(max(a, 0.0)), float(b)))
+    return float(max(a, 0.0)), float(b)
+
+
+def learn(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, max_terms: int = MAX_TERMS) -> Lexicon:
+    """Fit on the sample. How strict term selection is, is chosen of ``STRICT`` by two folds of the sample:
+    most toxic texts found, a false alarm counting double, the stricter of equals."""
+    true = prior(labels, "toxic", 3, 1)
+    if len(true) < 2:
+        return Lexicon({})
+    scratch = Scratch(docs.sparkSession, "lexicon")
+    rows = scratch.write(_signed(_sampled(docs, labels, "toxic", 3, 1, sample)), "rows")
+    counted = scratch.write(_counted(rows.dropDuplicates(["mark", "y"]).select("text", "y", "fold")), "terms")
+    size = {(r.fold, r.y): r["count"] for r in rows.groupBy("fold", "y").count().collect()}
+    n = [(size.get((k, 0), 0), size.get((k, 1), 0)) for k in (0, 1)]
+    tries = [(k, s, _weights(counted, F.col(f"c{k}"), F.col(f"t{k}"), n[k], s, max_terms)) for k in (0, 1) for s in STRICT]
+    whole = (n[0][0] + n[1][0], n[0][1] + n[1][1])
+    full = {s: _weights(counted, F.col("c0") + F.col("c1"), F.col("t0") + F.col("t1"), whole, s, max_terms) for s in STRICT}
+    lexicons = [Lexicon(w) for _, _, w in tries] + [Lexicon(full[s]) for s in STRICT]
+
+    def measure(batches):
+        own = [x.matcher() for x in lexicons]
+        for b in batches:
+            total = [[Lexicon.total(t, m) for m in own] for t in b.column(0).to_pylist()]
+            yield pa.RecordBatch.from_arrays([pa.array(total, pa.list_(pa.float64())), b.column(1), b.column(3)], names=["x", "y", "fold"])
+
+    seen = rows.mapInArrow(measure, "x array<double>, y int, fold int").collect()  # a few numbers for each row of the sample
+    if not seen:
+        return Lexicon({})
+    x, y, fold = np.array([r.x for r in seen]), np.array([r.y for r in seen], float), np.array([r.fold for r in seen])
+    w = np.where(y == 1, true[1] / max(1, whole[1]), true[0] / max(1, whole[0])) / (true[0] + true[1]) * len(y)
+    gain = dict.fromkeys(STRICT, 0.0)
+    for i, (k, s, _) in enumerate(tries):
+        mine, other = fold == k, fold != k
+        a, b = _curve(x[mine, i], y[mine], w[mine])
+        said = 1 / (1 + np.exp(-np.clip(a * x[other, i] + b, -30, 30))) >= CUT
+        gain[s] += (w[other] * said * np.where(y[other] == 1, 1.0, -2.0)).sum()
+    best = max(STRICT, key=lambda s: (round(gain[s], 6), s))
+    return Lexicon(full[best], _curve(x[:, 2 * len(STRICT) + STRICT.index(best)], y, w))
 
 
 def score(docs: DataFrame, lexicon: Lexicon) -> DataFrame:
