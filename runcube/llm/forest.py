@@ -10,7 +10,10 @@ The budget is fitted on ``SAMPLE`` queries: their exact neighbours are found in
 one scan of all vectors, and the smallest budget at which the ascent would have
 met ``RECALL`` of them is taken. Every row is indexed. A first pass over strings
 alone counts each query's candidates level by level, so that the search knows
-where its ascent ends; levels lie about where the sample's queries stopped. Equal vectors are one class with its smallest
+where its ascent ends; levels lie about where the sample's queries stopped. A
+query that is unlike the sample, so that it misses the budget at the lowest of
+these levels or meets too few different vectors, goes on to level 0: it is
+multiplied with every vector, in blocks. Equal vectors are one class with its smallest
 ids, as many as an answer can hold, so a vector that a third of all rows have
 makes one candidate.
 
@@ -37,7 +40,7 @@ from pyspark.sql import functions as F
 from runcube.llm.common import Scratch, table
 
 TREES, DEPTH, SAMPLE, RECALL, CELL, TOP, SEED = 24, 32, 96, 0.95, 20_000, 20, 7
-STEP = 4096
+STEP, BLOCK = 4096, 1024
 
 
 def classes(rows: DataFrame, id_col: str, vec_col: str, keep: int) -> tuple[DataFrame, DataFrame]:
@@ -151,7 +154,7 @@ def search(rows: DataFrame, queries: DataFrame, top: int = TOP, id_col: str = "v
     index, members = scratch.write(index, "index"), scratch.write(members, "members")
     asked = scratch.write(asked.join(index, "vec").select(F.col("vec_id").alias("query_id"), "class_id"), "asked")
     ask = scratch.write(index.join(asked.select("class_id").distinct(), "class_id"), "ask")
-    facts = index.agg(F.max(F.size("vec")).alias("dim"), F.max(F.expr("sqrt(aggregate(vec, 0D, (s, x) -> s + x * x))")).alias("norm")).first()
+    facts = index.agg(F.count("*").alias("n"), F.max(F.size("vec")).alias("dim"), F.max(F.expr("sqrt(aggregate(vec, 0D, (s, x) -> s + x * x))")).alias("norm")).first()
     if facts.dim is None or ask.isEmpty():
         return empty
     forest = Forest(facts.dim, facts.norm)
@@ -191,11 +194,18 @@ def search(rows: DataFrame, queries: DataFrame, top: int = TOP, id_col: str = "v
         return pa.table([b["class_id"].to_numpy(), *n], schema=pa.schema([("q", pa.int64()), *((f"n{x}", pa.int64()) for x in levels)]))
 
     n = dealt(have, want).applyInArrow(sizes, ", ".join(["q long", *(f"n{x} long" for x in levels)])).groupBy("q").agg(*[F.sum(f"n{x}").alias(f"n{x}") for x in levels])
-    stop = F.coalesce(*[F.when(F.col(f"n{x}") >= budget, F.lit(x)) for x in reversed(levels)], F.lit(low))
-    level = scratch.write(n.select(F.col("q").alias("class_id"), stop.cast("int").alias("level")), "levels")
+    stop = F.coalesce(*[F.when(F.col(f"n{x}") >= budget, F.lit(x)) for x in reversed(levels)])
+    level = scratch.write(n.select(F.col("q").alias("class_id"), stop.cast("int").alias("level")).where("level is not null"), "levels")
+    kind = pa.schema([("q", pa.int64()), ("c", pa.int64()), ("s", pa.float64())])
+
+    def nearest(s: np.ndarray, c: np.ndarray) -> np.ndarray:
+        """Places of the best products, one more than an answer holds."""
+        if len(s) <= top + 1:
+            return np.arange(len(s))
+        near = np.flatnonzero(s >= np.partition(s, len(s) - top - 1)[len(s) - top - 1])
+        return near[np.lexsort((c[near], -s[near]))][:top + 1]
 
     def meet(a: pa.Table, b: pa.Table) -> pa.Table:
-        kind = pa.schema([("q", pa.int64()), ("c", pa.int64()), ("s", pa.float64())])
         if not a.num_rows or not b.num_rows:
             return kind.empty_table()
         string = a["string"].to_numpy()
@@ -212,12 +222,7 @@ def search(rows: DataFrame, queries: DataFrame, top: int = TOP, id_col: str = "v
                 some = mine[i:i + 64]
                 dots = w[some] @ v[node[0]:node[1]].T
                 for k, s in zip(some, dots):
-                    if len(s) > top + 1:
-                        edge = np.partition(s, len(s) - top - 1)[len(s) - top - 1]
-                        near = np.flatnonzero(s >= edge)
-                        near = near[np.lexsort((c[node[0] + near], -s[near]))][:top + 1]
-                    else:
-                        near = np.arange(len(s))
+                    near = nearest(s, c[node[0]:node[1]])
                     out.append((np.full(len(near), q[k]), c[node[0] + near], s[near]))
         if not out:
             return kind.empty_table()
@@ -225,9 +230,32 @@ def search(rows: DataFrame, queries: DataFrame, top: int = TOP, id_col: str = "v
 
     asking = ask.join(level, "class_id").select("class_id", "vec", "level").mapInArrow(placed(forest.query, True), wide + ", level int")
     found = dealt(index.select("class_id", "vec").mapInArrow(placed(forest.index, True), wide), asking).applyInArrow(meet, "q long, c long, s double")
-    # one product can differ in its last bits from cell to cell: the classes are chosen by one of them, the score comes from the vectors
-    found = found.groupBy("q", "c").agg(F.max("s").alias("s"))
-    found = found.withColumn("place", F.row_number().over(W.partitionBy("q").orderBy(F.desc("s"), "c"))).where(F.col("place") <= top + 1).select("q", "c")
+
+    def best(found: DataFrame) -> DataFrame:
+        # one product can differ in its last bits from cell to cell: the classes are chosen by one of them, the score comes from the vectors
+        found = found.groupBy("q", "c").agg(F.max("s").alias("s"))
+        return found.withColumn("place", F.row_number().over(W.partitionBy("q").orderBy(F.desc("s"), "c"))).where(F.col("place") <= top + 1).select("q", "c")
+
+    def scan(a: pa.Table, b: pa.Table) -> pa.Table:
+        if not a.num_rows or not b.num_rows:
+            return kind.empty_table()
+        c, v, q, w, out = a["class_id"].to_numpy(), _vectors(a["vec"].combine_chunks()), b["class_id"].to_numpy(), _vectors(b["vec"].combine_chunks()), []
+        for i in range(0, len(q), 64):
+            for k, s in enumerate(w[i:i + 64] @ v.T, i):
+                near = nearest(s, c)
+                out.append((np.full(len(near), q[k]), c[near], s[near]))
+        return pa.table([np.concatenate(x) for x in zip(*out)], schema=kind)
+
+    found = scratch.write(best(found), "found")
+    enough = found.groupBy("q").agg(F.count("*").alias("n")).where(F.col("n") >= min(top + 1, facts.n)).select(F.col("q").alias("class_id"))
+    rest = scratch.write(ask.join(enough, "class_id", "left_anti"), "rest")
+    if left := rest.count():
+        parts, turns = -(-facts.n // BLOCK), -(-left // CELL)
+        some = rest.withColumn("turn", F.pmod(F.xxhash64("class_id"), F.lit(turns))).withColumn("part", F.explode(F.expr(f"sequence(0L, {parts - 1}L)")))
+        all_ = index.withColumn("part", F.pmod(F.xxhash64("class_id"), F.lit(parts))).withColumn("turn", F.explode(F.expr(f"sequence(0L, {turns - 1}L)")))
+        pick = ["class_id", "vec", "part", "turn"]
+        every_one = all_.select(pick).groupBy("part", "turn").cogroup(some.select(pick).groupBy("part", "turn")).applyInArrow(scan, "q long, c long, s double")
+        found = found.join(rest.select(F.col("class_id").alias("q")), "q", "left_anti").union(best(every_one))
     pairs = found.join(index.select(F.col("class_id").alias("c"), F.col("vec").alias("cv")), "c").join(ask.select(F.col("class_id").alias("q"), F.col("vec").alias("qv")), "q")
     exact = F.expr("aggregate(zip_with(qv, cv, (x, y) -> x * y), 0D, (s, x) -> s + x)")
     pairs = scratch.write(pairs.select("q", "c", exact.alias("score")), "pairs")

@@ -353,6 +353,30 @@ def test_neighbours(spark):
     assert forest.search(none, none.select(none.vec_id.alias("query_id"))).count() == 0
 
 
+def test_neighbours_unlike_the_sample(spark):
+    """Queries outside the cluster that the sample comes from have all their rows; exact ones where none of the levels has the budget."""
+    rng = np.random.default_rng(4)
+    vec = 0.02 * rng.standard_normal((6000, 16)) + np.eye(16)[0]
+    vec[:3] = (-np.eye(16)[0], -0.3 * np.eye(16)[0] + 0.2 * np.eye(16)[3], 0.05 * np.eye(16)[5])
+    data = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(vec)], "vec_id long, embedding array<double>")
+    ask = data.where("vec_id < 3 or vec_id % 20 = 7").select(data.vec_id.alias("query_id"))
+    by = collections.defaultdict(list)
+    for r in forest.search(data, ask).collect():
+        by[r.query_id].append(r.vec_id)
+    assert len(by) == 303 and all(len(x) == 20 for x in by.values())
+    s = vec @ vec[0]
+    s[0] = -np.inf
+    assert set(by[0]) == set(np.argsort(-s, kind="stable")[:20].tolist())
+
+
+@pytest.mark.parametrize("n", [2, 12, 20])
+def test_neighbours_of_few_rows(spark, n):
+    rng = np.random.default_rng(n)
+    data = spark.createDataFrame([(i, rng.standard_normal(8).tolist()) for i in range(n)], "vec_id long, embedding array<double>")
+    got = collections.Counter(r.query_id for r in forest.search(data, data.select(data.vec_id.alias("query_id"))).collect())
+    assert got == {i: n - 1 for i in range(n)}
+
+
 # --- 9 -----------------------------------------------------------------------------------------
 
 def brute_private(t):
