@@ -5,7 +5,8 @@ ends, so a line put in or taken out shifts boundaries near it only. A chunk has
 at least two lines that are not blank, but a line of ``LONG`` words or more is a
 chunk of its own. Chunks that are found again anywhere are removed, all but the
 first place in the document with the smallest doc_id. A document that loses
-text and keeps fewer than ``MIN_LEFT`` words goes as a whole.
+text and keeps fewer than ``MIN_LEFT`` words, that is none, goes as a whole: a
+place that is kept has words, so no chunk is lost with it.
 
 Chunks are grouped by their bytes, not by a hash alone: the first pass groups
 by (hash, bytes), which a map-side combine shrinks to one copy per task. What
@@ -30,7 +31,7 @@ from pyspark.sql import functions as F
 
 from runcube.llm.common import Scratch, table
 
-WINDOW, DIVISOR, LONG, MIN_LEFT = 2, 2, 50, 20
+WINDOW, DIVISOR, LONG, MIN_LEFT = 2, 2, 50, 1
 _BASE, _MASK = 0x9E3779B97F4A7C15, (1 << 64) - 1
 
 
@@ -122,8 +123,8 @@ def repeated(docs: DataFrame, narrow: int = 64, **how) -> DataFrame:
 
 
 def dedup_lines(docs: DataFrame, narrow: int = 64, min_left: int = MIN_LEFT, **how) -> DataFrame:
-    """All rows and columns, text without repeated chunks; then removed_lines, removed_words and left_out (too
-    little is left), with underscores behind a name that the rows have already."""
+    """All rows and columns, text without repeated chunks; then removed_lines, removed_words and left_out (no
+    word is left), with underscores behind a name that the rows have already."""
     scratch = Scratch(docs.sparkSession, "lines")
     keys = scratch.write(repeated(docs, narrow, **how), "repeated")
     marks = _emit(docs, False, how, narrow).join(keys, ["high", "low"]).where("times > 1 or doc_id <> first_doc").groupBy(

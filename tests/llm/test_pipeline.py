@@ -53,3 +53,12 @@ def test_fingerprints_of_rows_that_stay(spark, sf):
     fp = np.array([simhash.fingerprint(r.text) for r in left], dtype=np.uint64)
     close = np.bitwise_count(fp[:, None] ^ fp[None]) <= 3
     assert close.sum() == len(fp)
+
+
+def test_line_stage_keeps_own_text_and_a_copy_of_each_chunk(spark, sf):
+    long = lambda tag: " ".join(f"{tag}{i}" for i in range(60))
+    shared, passage = long("shared"), "a short line\nanother short line"
+    texts = {1: f"{shared}\n{long('one')}", 5: f"{shared}\n{passage}", 7: f"{shared}\nonly here", 8: shared, 9: f"{passage}\n{long('nine')}", 12: f"{passage}\n{long('twelve')}"}
+    docs = spark.createDataFrame([(d, t, "en", "a", len(t)) for d, t in texts.items()], "doc_id long, text string, lang string, source string, n_chars long")
+    got = {r.doc_id: r.text for r in corpus_pipeline.line_stage(spark, docs, sf).collect()}
+    assert got == {1: texts[1], 5: passage, 7: "only here", 9: long("nine"), 12: long("twelve")}
