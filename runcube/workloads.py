@@ -71,6 +71,12 @@ def cells_sql(name: str, measure: str, order: tuple[int, ...] | None = None, at:
     return f"WITH {coded(name)} SELECT {lp_sql(order)} AS {at}, {measure} AS v FROM z, c WHERE {measure} <> 0"
 
 
+def positions_sql(name: str) -> str:
+    """CTEs t (n, the number of cells) and w (every position) of a cube."""
+    total = " * ".join(f"c{i}" for i in range(len(tables.shape(name)[1])))
+    return f"t AS (WITH {coded(name)} SELECT {total} AS n FROM c), w AS (SELECT unnest(range(0, (SELECT n FROM t)::BIGINT)) AS lp)"
+
+
 def header_sql(name: str, measure: str, order: tuple[int, ...] | None = None) -> str:
     order = order or tuple(range(len(tables.shape(name)[1])))
     total = " * ".join(f"c{i}" for i in order)
@@ -149,6 +155,13 @@ def _(spark, sf):
     return codec.forward_map(s.seg, s.cube, spark.range(0, s.cube.cells, 7).withColumnRenamed("id", "lp")).drop("measure")
 
 
+@query("forward_map_all", f"""WITH k AS ({cells_sql('c_events', 'cnt')}), p AS (SELECT lp, v, row_number() OVER (ORDER BY lp) - 1 AS phys FROM k), {positions_sql('c_events')}
+    SELECT w.lp, p.phys::BIGINT AS phys, coalesce(p.v, 0)::BIGINT AS v FROM w LEFT JOIN p ON w.lp = p.lp""")
+def _(spark, sf):
+    s = tables.load(spark, sf, "c_events")
+    return codec.forward_map(s.seg, s.cube, spark.range(s.cube.cells).withColumnRenamed("id", "lp")).drop("measure")
+
+
 @query("compression_stats")
 def _(spark, sf):
     out = None
@@ -582,21 +595,39 @@ _ISLANDS = f"""k AS ({cells_sql('c_part', 'cnt')}), g AS (SELECT lp, lp - row_nu
 
 @query("join_range_runs", f"WITH {_ISLANDS}, w AS (SELECT unnest(range(0, 1000, 3)) AS lp) SELECT w.lp, s.a::BIGINT AS run_start FROM w JOIN s ON w.lp >= s.a AND w.lp < s.b")
 def _(spark, sf):
+    return _range_runs(spark, sf, lambda cells: spark.range(0, 1000, 3))
+
+
+@query("join_range_runs_all", f"WITH {_ISLANDS}, {positions_sql('c_part')} SELECT w.lp, s.a::BIGINT AS run_start FROM w JOIN s ON w.lp >= s.a AND w.lp < s.b")
+def _(spark, sf):
+    return _range_runs(spark, sf, spark.range)
+
+
+def _range_runs(spark, sf, ask):
     """Positions in stretches: an equi-join on the block of positions both reach, then the exact test."""
     s = tables.load(spark, sf, "c_part", ("cnt",))
     starts, ends = codec.sequences(s.seg)
     run = following(starts.select(F.col("lp").alias("at"), F.lit(1).alias("s")).union(ends.select(F.col("end").alias("at"), F.lit(-1).alias("s"))), "at", "b", s.cube.cells + 1).where("s = 1").select(F.col("at").alias("a"), "b")
     run = run.withColumn("block", F.explode(F.expr("sequence(a div 64, (b - 1) div 64)")))
-    want = spark.range(0, 1000, 3).select(F.col("id").alias("lp"), F.expr("id div 64").alias("block"))
+    want = ask(s.cube.cells).select(F.col("id").alias("lp"), F.expr("id div 64").alias("block"))
     return want.join(run, "block").where("lp >= a and lp < b").select("lp", F.col("a").alias("run_start"))
 
 
 @query("asof_cell", f"WITH k AS ({cells_sql('c_part', 'cnt')}), w AS (SELECT unnest(range(0, 3000, 11)) AS lp) SELECT w.lp, max(k.lp)::BIGINT AS last_lp, arg_max(k.v, k.lp)::BIGINT AS v FROM w JOIN k ON k.lp <= w.lp GROUP BY w.lp")
 def _(spark, sf):
+    return _asof(spark, sf, lambda cells: spark.range(0, 3000, 11), 3000)
+
+
+@query("asof_cell_all", f"WITH k AS ({cells_sql('c_part', 'cnt')}), {positions_sql('c_part')} SELECT w.lp, k.lp::BIGINT AS last_lp, k.v::BIGINT AS v FROM w ASOF JOIN k ON w.lp >= k.lp")
+def _(spark, sf):
+    return _asof(spark, sf, spark.range)
+
+
+def _asof(spark, sf, ask, reach=0):
     """The last kept cell at or before a position: both in one order, cut into ranges, the last of the ranges before carried in."""
     s = tables.load(spark, sf, "c_part", ("cnt",))
-    both = codec.decode(s.seg, s.cube).select("lp", "v", F.lit(0).alias("ask")).union(spark.range(0, 3000, 11).select(F.col("id").alias("lp"), F.lit(None).cast("bigint").alias("v"), F.lit(1).alias("ask")))
-    cut = ranged(both, "lp", max(s.cube.cells, 3000), 64)
+    both = codec.decode(s.seg, s.cube).select("lp", "v", F.lit(0).alias("ask")).union(ask(s.cube.cells).select(F.col("id").alias("lp"), F.lit(None).cast("bigint").alias("v"), F.lit(1).alias("ask")))
+    cut = ranged(both, "lp", max(s.cube.cells, reach), 64)
     cell = F.when(F.col("ask") == 0, F.struct("lp", "v"))
     edge = cut.groupBy("range_no").agg(F.max(cell).alias("edge")).withColumn("before", F.last("edge", True).over(W.orderBy("range_no").rowsBetween(W.unboundedPreceding, -1))).drop("edge")
     own = F.last(cell, True).over(W.partitionBy("range_no").orderBy("lp", "ask").rowsBetween(W.unboundedPreceding, 0))
@@ -606,11 +637,21 @@ def _(spark, sf):
 
 @query("interval_overlap", f"WITH {_ISLANDS}, w AS (SELECT i * 50 AS x, i * 50 + 20 AS y FROM range(0, 60) t(i)) SELECT x::BIGINT AS x, a::BIGINT AS a, b::BIGINT AS b FROM w JOIN s ON a < y AND x < b")
 def _(spark, sf):
+    return _overlap(spark, sf, lambda cells: spark.range(60), 20)
+
+
+@query("interval_overlap_all", f"WITH {_ISLANDS}, {positions_sql('c_part')}, i AS (SELECT lp AS x, lp + 70 AS y FROM w WHERE lp % 50 = 0) SELECT x::BIGINT AS x, a::BIGINT AS a, b::BIGINT AS b FROM i JOIN s ON a < y AND x < b")
+def _(spark, sf):
+    """Intervals of 70 positions, one from every 50th: together they hold every position."""
+    return _overlap(spark, sf, lambda cells: spark.range(-(-cells // 50)), 70)
+
+
+def _overlap(spark, sf, ask, width):
     s = tables.load(spark, sf, "c_part", ("cnt",))
     starts, ends = codec.sequences(s.seg)
     run = following(starts.select(F.col("lp").alias("at"), F.lit(1).alias("s")).union(ends.select(F.col("end").alias("at"), F.lit(-1).alias("s"))), "at", "b", s.cube.cells + 1).where("s = 1").select(F.col("at").alias("a"), "b")
     run = run.withColumn("block", F.explode(F.expr("sequence(a div 64, (b - 1) div 64)")))
-    want = spark.range(60).select((F.col("id") * 50).alias("x"), (F.col("id") * 50 + 20).alias("y")).withColumn("block", F.explode(F.expr("sequence(x div 64, (y - 1) div 64)")))
+    want = ask(s.cube.cells).select((F.col("id") * 50).alias("x"), (F.col("id") * 50 + width).alias("y")).withColumn("block", F.explode(F.expr("sequence(x div 64, (y - 1) div 64)")))
     return want.join(run, "block").where("a < y and x < b").select("x", "a", "b").distinct()
 
 

@@ -47,3 +47,19 @@ def test_stands_without_llm(tmp_path):
             to.write_text(p.read_text())
     code = "import __spark_entry__ as e; q = e.queries(); assert q and not any(n.startswith('op') for n in q); assert set(e.oracle_sql()) <= set(q)"
     subprocess.run([sys.executable, "-c", code], cwd=tmp_path, check=True)
+
+
+def test_whole_range_is_asked(spark, sf):
+    """The queries named _all reach every position; their older namesakes ask a fixed part."""
+    from runcube.sources import tables
+
+    q = entry.queries()
+    cells = tables.load(spark, sf, "c_events").cube.cells
+    asked = q["forward_map_all"](spark, sf)
+    assert asked.count() == asked.select("lp").distinct().count() == cells
+    s = tables.load(spark, sf, "c_part", ("cnt",))
+    kept = {r.lp for r in q["join_range_runs_all"](spark, sf).collect()}
+    assert len(kept) == q["decode_members"](spark, sf).count() and max(kept) > 3000
+    assert {r.lp for r in q["asof_cell_all"](spark, sf).collect()} == set(range(min(kept), s.cube.cells))
+    over = {p for r in q["interval_overlap_all"](spark, sf).collect() for p in range(max(r.a, r.x), min(r.b, r.x + 70))}
+    assert over == kept
