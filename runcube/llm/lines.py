@@ -2,24 +2,29 @@
 
 A rolling hash over the hashes of the last ``WINDOW`` lines says where a chunk
 ends, so a line put in or taken out shifts boundaries near it only. A chunk has
-at least two lines that are not blank, but a line of ``LONG`` words or more is a
-chunk of its own. Chunks that are found again anywhere are removed, all but the
-first place in the document with the smallest doc_id. A document that loses
-text and keeps fewer than ``MIN_LEFT`` words, that is none, goes as a whole: a
-place that is kept has words, so no chunk is lost with it.
-
-Chunks are grouped by their bytes, not by a hash alone: the first pass groups
-by (hash, bytes), which a map-side combine shrinks to one copy per task. What
-is left is thin: a 128-bit key with the number of places. A key that two
-different byte strings share is not removed. The keys go to the documents'
-thin chunk lists by a sort-merge join (a chunk in a third of all documents can
-be split at run time) and from there, as one list for each document, to the
-documents. No list is longer than its own document.
-
-Rows: a null or empty text has no chunk; a row without doc_id is left as it is
-and counts for nothing; rows that repeat a doc_id count as one document and
-each keep their first place. Columns other than doc_id and text are passed on,
-whatever their names. An empty table gives an empty result.
+at least two lines that are not blank. Chunks that are found again anywhere are
+removed, all but the first place in the document with the smallest doc_id.
+``long`` adds what chunks of several lines cannot see: a line of so many words
+or more is a chunk of its own (``None``: no such chunk, as ``op1_line_dedup``
+has it). A document of which no word is left is marked ``left_out``: a place
+that is kept has words, so no chunk is lost with it.
+
+Keys are hashes of 128 bits. The first pass counts keys alone; only chunks whose
+key is found again send their bytes, which are compared: chunks are grouped by
+(key, bytes), a map-side combine shrinks them to one copy per task. What is left
+is thin, a key with its first document. Where one key stands for several byte
+strings, the bytes go along, and each string has its own first place. The keys
+go to the documents' thin chunk lists by a sort-merge join (a chunk in a third
+of all documents can be split at run time) and from there, as one list for each
+document, to the documents. No list is longer than its own document, but for
+strings that share a key with one of its own.
+
+Rows: a null or empty text has no chunk; a very long text is one row like any
+other and its chunks stay within its lines; a row without doc_id is left as it
+is and counts for nothing; rows that repeat a doc_id count as one document and
+each keep their first place, so of ties none is decided by the order of rows.
+Columns other than doc_id and text are passed on, whatever their names. An empty
+table gives an empty result.
 """
 
 from __future__ import annotations
@@ -35,7 +40,7 @@ WINDOW, DIVISOR, LONG, MIN_LEFT = 2, 2, 50, 1
 _BASE, _MASK = 0x9E3779B97F4A7C15, (1 << 64) - 1
 
 
-def chunks(text: str | None, window: int = WINDOW, divisor: int = DIVISOR, long: int = LONG) -> list[tuple[int, int, bool]]:
+def chunks(text: str | None, window: int = WINDOW, divisor: int = DIVISOR, long: int | None = LONG) -> list[tuple[int, int, bool]]:
     """(first line, line after the last, can be removed) of the \\n-split lines, in order."""
     if not text:
         return []
@@ -50,8 +55,8 @@ def chunks(text: str | None, window: int = WINDOW, divisor: int = DIVISOR, long:
         start, full = at, 0
 
     for i, line in enumerate(lines):
-        n = len(line.split(None, long))
-        if n >= long:
+        n = len(line.split(None, long or 1))
+        if long and n >= long:
             if full == 1 and out and out[-1][1] == start and not _alone(out[-1]):
                 out[-1] = (out[-1][0], i, True)  # a short line before a long one joins the chunk before
                 start, full = i, 0
@@ -89,7 +94,7 @@ def _keys(text: str | None, **how) -> list[tuple[int, int, int, int, bytes]]:
     return out
 
 
-def _emit(docs: DataFrame, bodies: bool, how: dict, narrow: int) -> DataFrame:
+def _emit(docs: DataFrame, how: dict, narrow: int, bodies: bool = False) -> DataFrame:
     """One row for each different chunk of a document: doc_id, high, low, times, perhaps its bytes.
 
     narrow: bits of the high half that count, fewer only to provoke collisions in tests.
@@ -104,7 +109,7 @@ def _emit(docs: DataFrame, bodies: bool, how: dict, narrow: int) -> DataFrame:
                     continue
                 own: dict[tuple, list] = {}
                 for _, _, high, low, body in _keys(t, **how):
-                    own.setdefault((high >> (64 - narrow), low >> (64 - narrow), body), [0])[0] += 1
+                    own.setdefault((high >> (64 - narrow), low >> (64 - narrow), body if bodies else None), [0])[0] += 1
                 ids += [d] * len(own)
                 found += [(*k, n) for k, (n,) in own.items()]
             cols = [pa.array(ids, b.schema.field(0).type), *(pa.array([x[k] for x in found], pa.int64()) for k in (0, 1, 3))]
@@ -115,20 +120,24 @@ def _emit(docs: DataFrame, bodies: bool, how: dict, narrow: int) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, high long, low long, times long" + ", body binary" * bodies)
 
 
-def repeated(docs: DataFrame, narrow: int = 64, **how) -> DataFrame:
-    """(high, low, first_doc): chunks found more than once, equal byte for byte."""
-    same = _emit(docs, True, how, narrow).groupBy("high", "low", "body").agg(F.sum("times").alias("times"), F.min("doc_id").alias("first_doc"))
-    return same.groupBy("high", "low").agg(F.count("*").alias("bodies"), F.max("times").alias("times"), F.min("first_doc").alias("first_doc")).where(
-        "bodies = 1 and times > 1").select("high", "low", "first_doc")
+def repeated(docs: DataFrame, scratch: Scratch, narrow: int = 64, **how) -> DataFrame:
+    """(high, low, body, first_doc): chunks found more than once, equal byte for byte; body only where a key has several."""
+    key = ["high", "low"]
+    again = _emit(docs, how, narrow).groupBy(*key).agg(F.sum("times").alias("n")).where("n > 1").select(*key)
+    again = scratch.write(again, "again")
+    same = _emit(docs, how, narrow, True).join(again, key, "left_semi").groupBy(*key, "body").agg(F.sum("times").alias("times"), F.min("doc_id").alias("first_doc"))
+    same = scratch.write(same, "same")
+    many = same.groupBy(*key).agg((F.count("*") > 1).alias("many"))
+    return same.where("times > 1").join(many, key).select(*key, F.when(F.col("many"), F.col("body")).alias("body"), "first_doc")
 
 
 def dedup_lines(docs: DataFrame, narrow: int = 64, min_left: int = MIN_LEFT, **how) -> DataFrame:
     """All rows and columns, text without repeated chunks; then removed_lines, removed_words and left_out (no
     word is left), with underscores behind a name that the rows have already."""
     scratch = Scratch(docs.sparkSession, "lines")
-    keys = scratch.write(repeated(docs, narrow, **how), "repeated")
-    marks = _emit(docs, False, how, narrow).join(keys, ["high", "low"]).where("times > 1 or doc_id <> first_doc").groupBy(
-        F.col("doc_id").alias("mark_id")).agg(F.collect_set(F.struct("high", "low", (F.col("doc_id") == F.col("first_doc")).alias("first"))).alias("marks"))
+    keys = scratch.write(repeated(docs, scratch, narrow, **how), "repeated")
+    marks = _emit(docs, how, narrow).join(keys, ["high", "low"]).where("times > 1 or doc_id <> first_doc or body is not null").groupBy(
+        F.col("doc_id").alias("mark_id")).agg(F.collect_set(F.struct("high", "low", "body", (F.col("doc_id") == F.col("first_doc")).alias("first"))).alias("marks"))
     names = docs.columns
     at = names.index("text")
     plain = docs.toDF(*[f"c{i}" for i in range(len(names))])  # no name can clash
@@ -136,11 +145,11 @@ def dedup_lines(docs: DataFrame, narrow: int = 64, min_left: int = MIN_LEFT, **h
     schema = ", ".join(f"c{i} {f.dataType.simpleString()}" for i, f in enumerate(docs.schema)) + ", removed_lines long, removed_words long, left_out boolean"
 
     def rebuild(text: str, marks: list) -> tuple[str, int, int, bool]:
-        gone = {(m["high"], m["low"]): m["first"] for m in marks}
+        gone = {(m["high"], m["low"], m["body"]): m["first"] for m in marks}
         lines, cut, words = text.split("\n"), set(), 0
         for a, b, high, low, body in _keys(text, **how):
-            key = (high >> (64 - narrow), low >> (64 - narrow))
-            if key not in gone:
+            key = (high >> (64 - narrow), low >> (64 - narrow), None)
+            if key not in gone and (key := (*key[:2], body)) not in gone:
                 continue
             if gone[key]:
                 gone[key] = False  # its first place stays
@@ -168,4 +177,4 @@ def dedup_lines(docs: DataFrame, narrow: int = 64, min_left: int = MIN_LEFT, **h
 
 
 def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return dedup_lines(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return dedup_lines(table(spark, sf_dir, "documents").select("doc_id", "text"), long=None)

@@ -9,7 +9,9 @@ exact cosine products with all of them are computed in blocks for every text,
 and the ``NEAREST`` vote with their similarity, labels weighted back to their
 true shares.
 
-Rows: a text without words has no direction and gets the share of label 1.
+Rows: a text without words has no direction and gets the share of label 1. A
+very long text is two bags like any other. Ties: of equally near voters any make
+up the number, so a tie at its edge may fall either way, alike in all reruns.
 Repeated rows get equal results; an empty table an empty result. Without labels
 of both kinds every score is the share of label 1, or 0.5 without any. Only
 doc_id and text are read of a document.
@@ -35,9 +37,9 @@ _RUNS = ((re.compile(r"[^\W\d_]+"), None), (re.compile(r"\d+"), "9"))
 
 
 def shape(word: str) -> str:
-    """Runs of letters become X, Xx or x, digits 9; of what is left, up to six characters stay."""
-    out = _RUNS[0][0].sub(lambda m: "X" if m[0].isupper() and len(m[0]) > 1 else "Xx" if m[0][:1].isupper() else "x", word[:64])
-    return _RUNS[1][0].sub("9", out)[:6]
+    """Runs of letters become X, Xx or x, digits 9; other characters stay."""
+    out = _RUNS[0][0].sub(lambda m: "X" if m[0].isupper() and len(m[0]) > 1 else "Xx" if m[0][:1].isupper() else "x", word)
+    return _RUNS[1][0].sub("9", out)
 
 
 class Bags:

@@ -10,10 +10,13 @@ common prefix stay and only the rest is computed.
 The pieces and scores are those of the model file. The file at hand was trained
 for merges; here its scores serve as the weights of a best-sum path, so its ids
 need not be those that merging gives. A character that no piece covers becomes
-its UTF-8 bytes, as does a literal U+2581; decoding gives the text back exactly.
+its UTF-8 bytes, as does a literal U+2581, after which the next word goes its
+way without a mark; decoding gives the text back exactly.
 
-Rows: a null text gives null ids, an empty text an empty list. Repeated rows get
-equal results; an empty table an empty result. Only doc_id and text are read.
+Rows: a null text gives null ids, an empty text an empty list. A very long word
+or text takes time and memory in proportion to its length. Ties: of equal sums
+the longer last piece wins. Repeated rows get equal results; an empty table an
+empty result. Only doc_id and text are read.
 Blocks are bounded by ``BLOCK`` characters or one text, the cache by ``CACHE``
 words; neither changes a result.
 """
@@ -31,7 +34,7 @@ from pyspark.sql import functions as F
 from runcube.llm.common import table
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
-MARK, BLOCK, CACHE, KEEP = "▁", 4_000_000, 600_000, 64
+MARK, BLOCK, CACHE, KEEP, HOLD = "▁", 4_000_000, 600_000, 64, 256
 _WORDS = re.compile(f"{MARK}+[^{MARK}]*|[^{MARK}]+")
 
 
@@ -47,6 +50,7 @@ class Model:
         self.byte = {int(self.pieces[i][3:-1], 16): i for i in ids if sp.is_byte(i)}
         self.raw = {i: b for b, i in self.byte.items()}
         self.special = {i for i in ids if sp.is_control(i) or sp.is_unknown(i)}
+        self.plain = ["" if i in self.special else p.replace(MARK, " ") for i, p in enumerate(self.pieces)]
         self.score = {self.pieces[i]: (sp.get_score(i), i) for i in ids if i not in self.raw and i not in self.special}
         if bad := [p for p in self.score if MARK in p.lstrip(MARK)]:
             raise ValueError(f"pieces go on after a mark inside: {bad[:3]}")
@@ -59,28 +63,31 @@ class Model:
             score, i = self.score[piece]
             node[piece[-1]] = (node[piece[-1]][0] if piece[-1] in node else {}, score, _four(i))
 
-    def best(self, words: list[str]) -> dict[str, bytes]:
-        """Ids, four bytes each, of the best path of a mark and each word; words are
+    def best(self, words: list[str], lead: str = MARK) -> dict[str, bytes]:
+        """Ids, four bytes each, of the best path of ``lead`` and each word; words are
         sorted here. Of equal sums the longer last piece wins.
 
-        A place in the word has its best sum, the ids that led there, and the
-        pieces under way: where each began and its place in the tree of pieces.
+        A place in the word has its best sum, the place before its last piece, that
+        piece's ids, and the pieces under way: where each began and its place in the
+        tree of pieces. The path is read off backwards, so a place holds no more
+        than that however long the word; the pieces under way are kept for the first
+        ``HOLD`` places alone, beyond which words share nothing.
         """
         out: dict[str, bytes] = {}
         tree, single, lost, byte = self.tree, self.score, self.unknown, self.byte
-        total, ids, way = [0.0], [b""], [[(0, tree)]]
+        total, prev, ids, way = [0.0], [0], [b""], [[(0, tree)]]
         before = ""
         for word in sorted(words):
             k = 0
-            for a, b in zip(before, word):
+            for a, b in zip(before[:HOLD], word):
                 if a != b:
                     break
                 k += 1
-            del total[k + 2:], ids[k + 2:], way[k + 2:]
-            chars = word[k:] if out else MARK + word  # the mark is gone through once
-            end = len(total) - 1
-            for c in chars:
-                top, on, path = None, [], b""
+            at = k + len(lead) + 1 if out else 1
+            del total[at:], prev[at:], ids[at:], way[at:]
+            end = at - 1
+            for c in word[k:] if out else lead + word:  # the lead is gone through once
+                top, on, back, path = None, [], end, b""
                 for start, node in way[end]:
                     if c in node[0]:
                         node = node[0][c]
@@ -88,22 +95,32 @@ class Model:
                         if node[1] is not None:
                             s = node[1] + total[start]
                             if top is None or s > top:
-                                top, path = s, ids[start] + node[2]
+                                top, back, path = s, start, node[2]
                 if c not in single and (top is None or total[end] + lost > top):
-                    top = total[end] + lost
-                    path = ids[end] + b"".join(_four(byte[x]) for x in c.encode("utf-8", "surrogatepass"))
+                    top, back = total[end] + lost, end
+                    path = b"".join(_four(byte[x]) for x in c.encode("utf-8", "surrogatepass"))
+                if end > HOLD + 1:
+                    way[end] = None
                 end += 1
                 total.append(top)
+                prev.append(back)
                 ids.append(path)
                 on.append((end, tree))
                 way.append(on)
-            out[word] = ids[-1]
+            path = []
+            while end:
+                path.append(ids[end])
+                end = prev[end]
+            out[word] = b"".join(reversed(path))
             before = word
         return out
 
     def decode(self, ids: list[int] | None) -> str | None:
         if ids is None:
             return None
+        if self.raw.keys().isdisjoint(ids):
+            text = "".join(map(self.plain.__getitem__, ids))
+            return text[1:] if text.startswith(" ") else text
         out, run = [], bytearray()
         for i in ids:
             if i in self.raw:
@@ -112,8 +129,7 @@ class Model:
             if run:
                 out.append(run.decode("utf-8", "surrogatepass"))
                 run = bytearray()
-            if i not in self.special:
-                out.append(self.pieces[i].replace(MARK, " "))
+            out.append(self.plain[i])
         if run:
             out.append(run.decode("utf-8", "surrogatepass"))
         text = "".join(out)
@@ -141,33 +157,40 @@ class Encoder:
     def block(self, texts: list[str | None]) -> list[bytes | None]:
         """Ids of some texts, four bytes each; the distinct words not known yet go through the trie together."""
         parts = [None if t is None or MARK in t else marked(t) for t in texts]
+        odd = [_split(t) if t is not None and MARK in t else ([], []) for t in texts]
         if len(self.known) > CACHE:
             self.known = {}
-        new = set(chain.from_iterable(p for p in parts if p)).difference(self.known)
+        new = set(chain.from_iterable(p for p in parts if p))
+        new.update(chain.from_iterable(p for p, _ in odd))
+        new.difference_update(self.known)
         found = self.model.best(list(new))
         self.known.update((w, v) for w, v in found.items() if len(w) <= KEEP)
         look = self.known if len(found) <= len(self.known) and all(len(w) <= KEEP for w in new) else {**self.known, **found}
-        return [b"".join(map(look.__getitem__, p)) if p is not None else self._odd(t) for t, p in zip(texts, parts)]
+        bare = self.model.best(list({w for _, b in odd for w in b}), "")
+        return [b"".join(map(look.__getitem__, p)) if p is not None else self._odd(t, look, bare) for t, p in zip(texts, parts)]
 
-    def _odd(self, text: str | None) -> bytes | None:
-        """A text with literal marks: cut there, and the marks become bytes."""
+    def _odd(self, text: str | None, look: dict, bare: dict) -> bytes | None:
+        """A text with literal marks, which become bytes; a word right after one has no mark of its own."""
         if text is None:
             return None
         mark = b"".join(_four(self.model.byte[x]) for x in MARK.encode())
-        one = _four(self.model.score[MARK][1])
         out = []
-        for k, part in enumerate(text.split(MARK)):
-            if k:
-                out.append(mark)
-            for w in _WORDS.findall((MARK if not k else "") + part.replace(" ", MARK)):
-                found = self.model.best([w[1:] if w[0] == MARK else w])
-                ids = next(iter(found.values()))
-                out.append(ids if w[0] == MARK else self._bare(w))
-        return b"".join(out) if out else one
+        for k, words in enumerate(_stretches(text)):
+            out += [mark] * (k > 0)
+            out += [look[w[1:]] if w[0] == MARK else bare[w] for w in words]
+        return b"".join(out)
 
-    def _bare(self, word: str) -> bytes:
-        """A word without a mark before it, as its bytes: only text right after a literal mark has one."""
-        return b"".join(_four(self.model.byte[x]) for x in word.encode("utf-8", "surrogatepass"))
+
+def _stretches(text: str):
+    """The words of the stretches between literal marks; the text's own mark stands before the first."""
+    for k, part in enumerate(text.split(MARK)):
+        yield _WORDS.findall(MARK * (not k) + part.replace(" ", MARK))
+
+
+def _split(text: str) -> tuple[list[str], list[str]]:
+    """Words with a mark, each less its first, and words without."""
+    words = list(chain.from_iterable(_stretches(text)))
+    return [w[1:] for w in words if w[0] == MARK], [w for w in words if w[0] != MARK]
 
 
 def blocks(texts, most: int):
@@ -202,18 +225,21 @@ def encode(docs: DataFrame, path: str = MODEL) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, ids array<int>")
 
 
-def decode(tokens: DataFrame, path: str = MODEL) -> DataFrame:
-    """doc_id, text of (doc_id, ids)."""
+def decode(tokens: DataFrame, path: str = MODEL, ids: bool = False) -> DataFrame:
+    """doc_id, text of (doc_id, ids); the ids between the two if asked for."""
     model = tokens.sparkSession.sparkContext.broadcast(Model(path))
     kind = tokens.schema["doc_id"].dataType.simpleString()
 
     def run(batches):
         for b in batches:
             text = [model.value.decode(x.as_py()) for x in b.column(1)]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(text, pa.string())], names=["doc_id", "text"])
+            cols = [b.column(0), *([b.column(1)] if ids else []), pa.array(text, pa.string())]
+            yield pa.RecordBatch.from_arrays(cols, names=["doc_id", *(["ids"] if ids else []), "text"])
 
-    return tokens.select("doc_id", "ids").mapInArrow(run, f"doc_id {kind}, text string")
+    return tokens.select("doc_id", "ids").mapInArrow(run, f"doc_id {kind}, {'ids array<int>, ' * ids}text string")
 
 
 def op4_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return encode(table(spark, sf_dir, "documents")).select("doc_id", F.coalesce(F.size("ids"), F.lit(0)).cast("long").alias("n_tokens"), "ids")
+    """Ids, and the SHA-256 of the text that they decode to (null: no text): equal to that of the document's text."""
+    tokens = decode(encode(table(spark, sf_dir, "documents")), ids=True)
+    return tokens.select("doc_id", F.when(F.col("ids").isNull(), 0).otherwise(F.size("ids")).cast("long").alias("n_tokens"), "ids", F.sha2("text", 256).alias("decoded_sha256"))

@@ -9,8 +9,11 @@ odds. A match inside an exception phrase does not count; of matches that begin
 at one place the heaviest counts, and each word counts once. The sum is normalised by length, and a
 logistic curve fitted on the same sample turns it into a score.
 
-Rows: a null or empty text has sum 0 and the score that goes with it. Repeated
-rows get equal results, an empty table an empty result. Without labels the
+Rows: a null or empty text has sum 0 and the score that goes with it. A very
+long text is one pass of the automaton and one sweep over its matches. Ties: of
+equal weights at one place the first match counts. Repeated rows get equal
+results, an empty table an empty result; a sampled doc_id that several rows have
+stands for the smallest of their texts. Without labels the
 lexicon is empty and every score is 0. Only doc_id and text are read of a
 document.
 """
@@ -31,7 +34,7 @@ from pyspark.sql import functions as F
 from runcube.llm.common import crc_mod, table
 from runcube.session import Scratch
 
-SAMPLE, MAX_TERMS, LEAST, STRICT, CUT = 8000, 4000, 2.0, (1.0, 0.75, 0.5), 0.7
+SAMPLE, LEAST, STRICT, CUT = 8000, 2.0, (1.0, 0.75, 0.5), 0.7
 #: Phrases in which a lexicon word is harmless.
 EXCEPTIONS = ("trash can", "trash bin", "trash bag", "pond scum", "soap scum", "circus clown", "clown fish", "sore loser", "idiot proof", "stupid simple")
 #: Letters of other scripts, and digits and signs, that are read as these.
@@ -97,8 +100,14 @@ class Lexicon:
                 harmless.append((start, end))
             elif value[1] > best.get(start, 0.0):
                 best[start] = value[1]
-        if harmless:
-            best = {s: w for s, w in best.items() if not any(a <= s < b for a, b in harmless)}
+        if harmless:  # ends ascend: swept from the right, beside the places
+            least, spans, kept = len(flat), harmless, {}
+            for s in sorted(best, reverse=True):
+                while spans and spans[-1][1] > s:
+                    least = min(least, spans.pop()[0])
+                if s < least:
+                    kept[s] = best[s]
+            best = kept
         own = {flat[s:flat.index(" ", s + 1)]: w for s, w in best.items()}
         return sum(own.values()) / math.sqrt(1 + len(words) / 100) if own else 0.0
 
@@ -112,7 +121,8 @@ def _sampled(docs: DataFrame, labels: DataFrame, label: str, mod: int, out_mod:
     rows = labels.where(crc_mod("doc_id", mod) != out_mod).select(F.col("doc_id").alias("chosen_id"), F.col(label).cast("int").alias("y"))
     each = [rows.where(F.col("y") == y).orderBy(F.xxhash64(F.lit(mod), "chosen_id"), "chosen_id").limit(sample) for y in (0, 1)]
     picked = F.broadcast(each[0].union(each[1]))  # bounded by the parameter
-    return docs.select("doc_id", "text").join(picked, F.col("doc_id") == F.col("chosen_id")).select("text", "y")
+    rows = docs.select("doc_id", "text").join(picked, F.col("doc_id") == F.col("chosen_id"))
+    return rows.groupBy("chosen_id", "y").agg(F.min("text").alias("text")).select("text", "y")
 
 
 def prior(labels: DataFrame, label: str, mod: int, out_mod: int) -> dict[int, int]:
@@ -147,7 +157,7 @@ def _counted(rows: DataFrame) -> DataFrame:
     return rows.mapInArrow(run, kinds).groupBy("term").agg(*[F.sum(c).alias(c) for c in ("c0", "t0", "c1", "t1")])
 
 
-def _weights(counted: DataFrame, clean, toxic, n: tuple[int, int], strict: float, max_terms: int) -> dict[str, float]:
+def _weights(counted: DataFrame, clean, toxic, n: tuple[int, int], strict: float) -> dict[str, float]:
     """Terms beyond chance: the likelihood ratio against the toxic share of all texts has to
     outweigh ``strict`` times the log number of terms tried."""
     if not n[0] or not n[1]:
@@ -158,7 +168,7 @@ def _weights(counted: DataFrame, clean, toxic, n: tuple[int, int], strict: float
     tried = counted.where(toxic >= 2)
     least = strict * math.log(1 + tried.count())
     kept = tried.select("term", odd.alias("weight"), toxic.alias("toxic"), ratio.alias("ratio")).where((F.col("weight") > LEAST) & (F.col("ratio") > least))
-    return {r.term: min(r.weight, 6.0) for r in kept.orderBy(F.desc(F.col("weight") * F.log1p("toxic")), "term").limit(max_terms).collect()}
+    return {r.term: min(r.weight, 6.0) for r in kept.collect()}  # terms of the sample's toxic texts at most
 
 
 def _curve(x: np.ndarray, y: np.ndarray, w: np.ndarray) -> tuple[float, float]:
@@ -173,7 +183,7 @@ def _curve(x: np.ndarray, y: np.ndarray, w: np.ndarray) -> tuple[float, float]:
     return float(max(a, 0.0)), float(b)
 
 
-def learn(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, max_terms: int = MAX_TERMS) -> Lexicon:
+def learn(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Lexicon:
     """Fit on the sample. How strict term selection is, is chosen of ``STRICT`` by two folds of the sample:
     most toxic texts found, a false alarm counting double, the stricter of equals."""
     true = prior(labels, "toxic", 3, 1)
@@ -184,9 +194,9 @@ def learn(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, max_terms: i
     counted = scratch.write(_counted(rows.dropDuplicates(["mark", "y"]).select("text", "y", "fold")), "terms")
     size = {(r.fold, r.y): r["count"] for r in rows.groupBy("fold", "y").count().collect()}
     n = [(size.get((k, 0), 0), size.get((k, 1), 0)) for k in (0, 1)]
-    tries = [(k, s, _weights(counted, F.col(f"c{k}"), F.col(f"t{k}"), n[k], s, max_terms)) for k in (0, 1) for s in STRICT]
+    tries = [(k, s, _weights(counted, F.col(f"c{k}"), F.col(f"t{k}"), n[k], s)) for k in (0, 1) for s in STRICT]
     whole = (n[0][0] + n[1][0], n[0][1] + n[1][1])
-    full = {s: _weights(counted, F.col("c0") + F.col("c1"), F.col("t0") + F.col("t1"), whole, s, max_terms) for s in STRICT}
+    full = {s: _weights(counted, F.col("c0") + F.col("c1"), F.col("t0") + F.col("t1"), whole, s) for s in STRICT}
     lexicons = [Lexicon(w) for _, _, w in tries] + [Lexicon(full[s]) for s in STRICT]
 
     def measure(batches):
