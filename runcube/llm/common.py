@@ -20,6 +20,15 @@ def let(name: str, value: str, body: str) -> str:
     return f"transform(array({value}), {name} -> {body})[0]"
 
 
+def running(items: str, zero: str, step: str, emit: str, kind: str, block: int = 256) -> str:
+    """SQL: an array with ``emit`` for each element z of ``items``, of a state s that starts as ``zero`` and is
+    ``step`` after z. Results gather in blocks, so that the time is in proportion to the elements."""
+    inner = f"""aggregate(slice({items}, lo, {block}), named_struct('s', all_.s, 'got', cast(array() as array<{kind}>)),
+        (q, z) -> {let('s', 'q.s', f"named_struct('s', {step}, 'got', concat(q.got, array({emit})))")})"""
+    return f"""aggregate(sequence(1, greatest(size({items}), 1), {block}), named_struct('s', {zero}, 'got', cast(array() as array<array<{kind}>>)),
+        (all_, lo) -> {let('part', inner, "named_struct('s', part.s, 'got', concat(all_.got, array(part.got)))")}, all_ -> flatten(all_.got))"""
+
+
 def components(spark: SparkSession, edges: DataFrame, scratch: Scratch) -> DataFrame:
     """Connected components of ``edges(a, b)``: ``(node, root)`` for every node of
     an edge, root being the component's smallest node.
