@@ -4,24 +4,29 @@ Words are lower-cased ASCII letters, digits and everything beyond ASCII. A rule
 is a pattern over words joined by single blanks, with a label, a priority and a
 keyword that any match of it must hold. One pass over a text asks for keywords
 at word starts; only texts that have one are lower-cased, and only rules whose
-keyword is there are tried. Matches become word intervals. An interval that
-lies inside a longer one, or equals one of higher priority, is suppressed; what
-is left gives the labels. All of this happens inside the row: nothing is
-shuffled, joined or grouped, so no source or group can be hot.
-
-Rows: a null text is an empty one and has no words, no labels and score 0.
-Repeated rows get equal results, an empty table an empty result. Only doc_id
+keyword and longest plain word are there are tried, each a fixed pattern that is
+compiled once a task. Matches become word intervals. An interval that lies
+inside a longer one, or equals one of higher priority, is suppressed: one sweep
+from left to right over the sorted intervals. What is left gives the labels. All
+of this happens inside the row, in time proportional to its length and matches:
+nothing is shuffled, joined or grouped, so no source or group can be hot.
+
+Rows: a null text is an empty one and has no words, no labels and score 0. A
+very long text is one row like any other. Ties: of rules of equal priority the
+earlier one counts. Repeated rows get equal results, an empty table an empty
+result. Only doc_id
 and text are read.
 """
 
 from __future__ import annotations
 
+import re
 from itertools import product
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from runcube.llm.common import let, table
+from runcube.llm.common import let, running, table
 
 #: Phrases of the base, with their labels.
 BASE = {"under the mit license": "mit", "apache license version 2": "apache-2", "cc by nc": "cc-by-nc"}
@@ -35,7 +40,7 @@ HAND = [
     ("mit", "licen", "opensource org licenses mit"), ("mit", "spdx", "spdx license identifier mit"),
     ("isc", "licen", "isc license"), ("isc", "permission", "permission to use copy modify and(?: or)? distribute this software for any purpose with or without fee is hereby granted"),
     ("bsd", "bsd", f"bsd(?: style)? {_LIC}"), ("bsd", "redistribution", "redistribution and use in source and binary forms with or without modification are permitted"),
-    ("bsd-3-clause", "neither", "neither the name of .{1,80}? nor the names of its contributors may be used"),
+    ("bsd-3-clause", "neither", "neither the names? of"),
     ("apache", "licen", "apache(?: software)? license"), ("apache-2", "licen", "(?:the )?apache license(?: version)? 2(?: 0)?"),
     ("apache-2", "licen", "licensed under the apache license version 2 0"), ("apache-2", "apache", "apache 2 0 license"),
     ("apache-2", "licen", "www apache org licenses license 2 0"), ("apache-2", "spdx", "spdx license identifier apache 2 0"),
@@ -55,12 +60,41 @@ HAND = [
     ("proprietary", "confidential", "proprietary and confidential"), ("proprietary", "copying", "unauthorized copying of this (?:file|work|document)"),
     ("openssl", "licen", "openssl license"), ("php", "licen", "php license version 3 01?"), ("ruby", "licen", "ruby license"),
     ("postgresql", "licen", "postgresql license"), ("vim", "licen", "vim license"), ("w3c", "licen", "w3c software (?:notice and )?license"),
+    ("mit", "released", "released under (?:the )?mit"), ("mit", "licen", "licensed under (?:the )?mit"), ("mit", "licen", "mit style licen[cs]e"), ("mit-0", "licen", "mit no attribution(?: license)?"), ("mit-0", "spdx", "spdx license identifier mit 0"),
+    ("mit", "above", "the above copyright notice and this permission notice shall be included in all copies or substantial portions of the software"),
+    ("mit", "as", "the software is provided as is without warranty of any kind express or implied including but not limited to the warranties of merchantability"),
+    ("isc", "spdx", "spdx license identifier isc"), ("isc", "as", "the software is provided as is and the author disclaims all warranties with regard to this software"),
+    ("bsd", "this", "this software is provided by the (?:copyright holders|regents|author) and contributors as is"), ("bsd", "berkeley", "berkeley software distribution"), ("bsd", "redistributions", "redistributions of source code must retain the above copyright notice this list of conditions"),
+    ("bsd", "redistributions", "redistributions in binary form must reproduce the above copyright notice"), ("bsd-3-clause", "contributors", "nor the names? of (?:its|the|their) contributors may be used"), ("bsd-4-clause", "all", "all advertising materials mentioning features or use of this software must display"),
+    ("bsd", "bsd", "(?:new|revised|modified|simplified|original) bsd license"), ("bsd", "spdx", "spdx license identifier bsd"), ("bsd-2-clause", "spdx", "spdx license identifier bsd 2 clause"), ("bsd-3-clause", "spdx", "spdx license identifier bsd 3 clause"), ("0bsd", "spdx", "spdx license identifier 0bsd"),
+    ("bsd-protection", "bsd", "bsd protection license"), ("bsd-zero", "bsd", "zero clause bsd"),
+    ("apache", "apache", "apache licen[cs]ed"), ("apache-2", "licen", "licensed under apache 2(?: 0)?"), ("apache-2", "licen", "you may not use this file except in compliance with the license"), ("apache-2", "licen", "unless required by applicable law or agreed to in writing software distributed under the license is distributed on an as is basis"),
+    ("apache-2", "asl", "asl 2 0"), ("apache", "apache", "the apache software foundation licenses this file to you"), ("apache-2", "licen", "licensed to the apache software foundation asf under one or more contributor license agreements"),
+    ("gpl", "this", "this program is free software you can redistribute it and or modify it under the terms of"), ("gpl", "gnu", "gnu gpl"), ("lgpl", "gnu", "gnu lgpl"), ("agpl", "gnu", "gnu agpl"), ("gpl", "free", "free software foundation inc 51 franklin street"),
+    ("gpl", "free", "free software foundation inc 59 temple place"), ("gpl", "you", "you should have received a copy of the gnu general public license"), ("lgpl", "you", "you should have received a copy of the gnu (?:lesser|library) general public license"), ("agpl", "you", "you should have received a copy of the gnu affero general public license"),
+    ("gpl", "this", "this program is distributed in the hope that it will be useful but without any warranty"), ("lgpl", "this", "this library is free software you can redistribute it and or modify it"), ("gpl", "www", "www gnu org licenses"), ("gpl", "www", "www gnu org copyleft gpl html"), ("gpl-classpath", "classpath", "classpath exception"), ("gpl-linking", "linking", "linking exception"), ("gpl-font", "font", "gpl font exception"),
+    ("fdl", "gnu", "gnu free documentation licen[cs]e version 1 [123]"), ("fdl", "gfdl", "gfdl(?: 1 [123])?"), ("fdl", "permission", "permission is granted to copy distribute and or modify this document under the terms of the gnu free documentation license"),
+    ("unlicense", "unlicense", "the unlicense"), ("unlicense", "anyone", "anyone is free to copy modify publish use compile sell or distribute this software"), ("unlicense", "spdx", "spdx license identifier unlicense"), ("unlicense", "unlicense", "unlicense org"),
+    ("public-domain", "public", "(?:is|are) (?:hereby )?in the public domain"), ("public-domain", "public", "public domain mark(?: 1 0)?"), ("public-domain", "no", "no rights reserved"), ("public-domain", "no", "no known copyright restrictions"), ("public-domain", "creativecommons", "creativecommons org publicdomain mark 1 0"), ("pddl", "public", "public domain dedication and license"), ("pddl", "pddl", "pddl(?: 1 0)?"),
+    ("wtfpl", "spdx", "spdx license identifier wtfpl"), ("wtfpl", "fuck", "you just do what the fuck you want to"), ("zlib", "spdx", "spdx license identifier zlib"), ("zlib", "this", "this software is provided as is without any express or implied warranty in no event will the authors be held liable"), ("libpng", "libpng", "libpng license"), ("zlib", "altered", "altered source versions must be plainly marked as such"),
+    ("boost", "boost", "boost org license 1 0"), ("boost", "spdx", "spdx license identifier bsl 1 0"), ("boost", "distributed", "distributed under the boost software license"), ("artistic", "artistic", "the clarified artistic license"), ("artistic-2", "spdx", "spdx license identifier artistic 2 0"), ("artistic", "perl", "same terms as perl itself"),
+    ("psf", "psf", "psf license(?: agreement)?"), ("psf", "spdx", "spdx license identifier psf 2 0"), ("python", "python", "python license 2 0"), ("ofl", "ofl", "ofl 1 1"), ("ofl", "spdx", "spdx license identifier ofl 1 1"), ("ofl", "scripts", "scripts sil org ofl"), ("odbl", "odbl", "odbl(?: 1 0)?"), ("odc-by", "open", "open data commons attribution license"), ("odc-by", "odc", "odc by(?: 1 0)?"), ("odbl", "opendatacommons", "opendatacommons org licenses odbl"), ("odc-by", "opendatacommons", "opendatacommons org licenses by"),
+    ("ms-pl", "ms", "ms pl"), ("ms-rl", "ms", "ms rl"), ("ms-pl", "spdx", "spdx license identifier ms pl"), ("ms-eula", "microsoft", "microsoft software license terms"), ("cc0", "spdx", "spdx license identifier cc0 1 0"), ("cc0", "waived", "waived all copyright and related or neighboring rights"), ("cc0", "creative", "creative commons zero"), ("cc", "some", "some rights reserved"), ("cc", "licensed", "licensed under cc"), ("cc-by", "creative", "creative commons attribution"), ("cc-sampling", "creative", "creative commons sampling plus"),
+    ("proprietary", "licen", "proprietary licen[cs]e"), ("proprietary", "licen", "end user licen[cs]e agreement"), ("proprietary", "eula", "eula"), ("proprietary", "no", "no part of this (?:publication|document|work|book) may be reproduced"), ("proprietary", "trade", "trade secret of"), ("proprietary", "for", "for internal use only"), ("proprietary", "redistribution", "not for redistribution"), ("proprietary", "resale", "not for resale"), ("proprietary", "reproduction", "reproduction (?:in whole or in part )?(?:is )?prohibited"), ("proprietary", "do", "do not (?:copy|distribute|redistribute) without permission"), ("proprietary", "licen", "licensed for personal use only"),
+    ("non-commercial", "non", "non commercial use only"), ("non-commercial", "commercial", "for (?:personal and )?non commercial use"), ("non-commercial", "noncommercial", "for (?:personal and )?noncommercial use"), ("non-commercial", "noncommercial", "noncommercial use only"), ("research-only", "for", "for research (?:purposes|use) only"), ("research-only", "for", "for academic use only"), ("evaluation", "for", "for evaluation purposes only"), ("shareware", "shareware", "shareware"), ("freeware", "freeware", "freeware"),
+    ("openssl", "this", "this product includes software developed by the openssl project"), ("ssleay", "licen", "original ssleay license"), ("php", "this", "this product includes php software"), ("php", "spdx", "spdx license identifier php 3 01"), ("ruby", "ruby", "ruby s license"), ("postgresql", "spdx", "spdx license identifier postgresql"), ("vim", "spdx", "spdx license identifier vim"), ("w3c", "spdx", "spdx license identifier w3c"), ("w3c", "w3c", "w3c document license"), ("ntp", "licen", "ntp license"), ("curl", "licen", "curl license"), ("x11", "licen", "x11 license"), ("icu", "licen", "icu license"), ("unicode", "unicode", "unicode license agreement"), ("unicode", "unicode", "unicode data files and software"), ("hpnd", "historical", "historical permission notice and disclaimer"), ("ncsa", "licen", "university of illinois ncsa open source license"), ("ncsa", "spdx", "spdx license identifier ncsa"), ("naist", "licen", "naist license"), ("imagemagick", "licen", "imagemagick license"), ("freetype", "freetype", "freetype (?:project )?license"), ("ijg", "independent", "independent jpeg group"), ("libtiff", "licen", "libtiff license"), ("tcl", "licen", "tcl tk license"), ("beerware", "beer", "beer ?ware(?: license)?"), ("beerware", "beer", "you can buy me a beer in return"), ("jsonlic", "the", "the software shall be used for good not evil"), ("jsonlic", "licen", "json license"),
+    ("sspl", "server", "server side public license"), ("sspl", "sspl", "sspl(?: 1 0)?"), ("busl", "business", "business source license(?: 1 1)?"), ("busl", "busl", "busl 1 1"), ("elastic", "elastic", "elastic license(?: 2 0)?"), ("commons-clause", "commons", "commons clause(?: license condition)?"), ("polyform", "polyform", "polyform (?:noncommercial|small business|strict|shield|perimeter) license"), ("confluent", "confluent", "confluent community license"), ("redis", "redis", "redis source available license"), ("timescale", "timescale", "timescale license"), ("rail", "responsible", "responsible ai license"), ("openrail", "openrail", "openrail(?: m)?"), ("openrail", "rail", "open rail(?: m)?"), ("llama", "llama", "llama [234] community license"), ("gemma", "gemma", "gemma terms of use"), ("apple-sample", "apple", "apple sample code license"), ("oracle-tech", "oracle", "oracle technology network license"), ("sun-binary", "sun", "sun binary code license"), ("nvidia", "nvidia", "nvidia (?:source code|software) license"), ("intel", "intel", "intel simplified software license"), ("cuda", "cuda", "cuda toolkit end user license"), ("sleepycat", "sleepycat", "sleepycat (?:software )?license"), ("watcom", "sybase", "sybase open watcom public license"), ("ibm-public", "ibm", "ibm public license"), ("nokia", "nokia", "nokia open source license"), ("sissl", "sun", "sun industry standards source license"), ("spl", "sun", "sun public license"), ("npl", "netscape", "netscape public license"), ("rpsl", "realnetworks", "realnetworks public source license"), ("ipa-font", "ipa", "ipa font license"), ("arphic", "arphic", "arphic public license"), ("bitstream", "bitstream", "bitstream vera fonts copyright"), ("ubuntu-font", "ubuntu", "ubuntu font licen[cs]e"),
+    ("etalab", "ouverte", "licence ouverte(?: open licence)?"), ("ogl-uk", "open", "open government licen[cs]e"), ("ogl-ca", "open", "open government licence canada"), ("dl-de", "datenlizenz", "datenlizenz deutschland(?: namensnennung)?"), ("eupl", "licen", "licensed under the eupl"), ("kopimi", "kopimi", "kopimi"), ("copyleft-next", "copyleft", "copyleft next"), ("free-art", "free", "free art license"), ("dsl", "design", "design science license"), ("opl", "open", "open publication license"), ("ocl", "open", "open content license"), ("against-drm", "against", "against drm"), ("oca", "creativecommons", "creativecommons org licenses sampling"), ("mulan", "mulan", "mulan (?:psl|permissive software license)(?: v?2)?"), ("wxwindows", "wxwindows", "wxwindows library licen[cs]e"), ("upl", "universal", "universal permissive license"), ("blueoak", "blue", "blue oak model license"), ("zpl", "zope", "zope public license"), ("ecl", "educational", "educational community license"), ("nasa", "nasa", "nasa open source agreement"), ("rpl", "reciprocal", "reciprocal public license"), ("cua", "cua", "cua office public license"), ("vovida", "vovida", "vovida software license"), ("simpl", "simple", "simple public license"), ("oset", "oset", "oset (?:foundation )?public license"), ("oclc", "oclc", "oclc research public license"), ("lucent", "lucent", "lucent public license"), ("motosoto", "motosoto", "motosoto open source license"), ("naumen", "naumen", "naumen public license"), ("frameworx", "frameworx", "frameworx open license"), ("fair", "fair", "fair license"), ("entessa", "entessa", "entessa public license"), ("eiffel", "eiffel", "eiffel forum license"), ("attribution-assurance", "attribution", "attribution assurance license"), ("adaptive", "adaptive", "adaptive public license"), ("catosl", "computer", "computer associates trusted open source license"),
 ]
 
 
+#: Words too common to tell that a rule may match: its longest word does so instead.
+COMMON = set("above all altered anyone as distributed do font for free general if ms no non not open permission public same some sun the this trade waived you".split())
+
+
 def rules() -> list[tuple[str, str, str, int, float]]:
     """(label, keyword, pattern, priority, weight), in order; later families come from their versions and forms."""
-    out = [(label, key, p, 2, 0.9) for label, key, p in HAND]
+    out = [(label, literal(p) or key if key in COMMON else key, p, 2, 0.9) for label, key, p in HAND]
     out += [(label, "cc" if phrase.startswith("cc") else "licen", phrase, 3, 1.0) for phrase, label in BASE.items()]
     free = {"gpl": "gnu general public", "lgpl": "gnu (?:lesser|library) general public", "agpl": "gnu affero general public"}
     for (short, long), v in product(free.items(), ("1", "2", "2 1", "3")):
@@ -100,15 +134,21 @@ def _blanks(x: str) -> str:
     return f"(length({x}) - length(replace({x}, ' ', '')))"
 
 
-def _spans(pattern: str, more: str) -> str:
+def _spans(pattern: str, more: str, kind: str) -> str:
     """SQL for the word intervals of a pattern in ``words``; every match begins with a blank."""
-    bound = f"""named_struct(
-        'gap', transform(split(words, {pattern}, -1), z -> {_blanks('z')}),
-        'hit', transform(regexp_extract_all(words, {pattern}, 0), z -> {_blanks('z')}))"""
-    each = f"""transform(sequence(0, size(x.hit) - 1), i -> named_struct(
-        'a', aggregate(slice(x.gap, 1, i + 1), 0, (s, z) -> s + z) + aggregate(slice(x.hit, 1, i), 0, (s, z) -> s + z),
-        'n', x.hit[i]{more}))"""
-    return let("x", bound, f"if(size(x.hit) = 0, array(), {each})")
+    bound = f"named_struct('gap', split(words, {pattern}, -1), 'hit', regexp_extract_all(words, {pattern}, 0))"
+    items = f"transform(x.hit, (h, i) -> named_struct('g', {_blanks('x.gap[i]')}, 'n', {_blanks('h')}))"
+    return let("x", bound, let("places", items, running("places", "0", "s + z.g + z.n", f"named_struct('a', s + z.g, 'n', z.n{more})", f"struct<a:int,n:int{kind}>")))
+
+
+def literal(pattern: str) -> str:
+    """The longest plain word that every match of a pattern holds ('': none)."""
+    def star(m):
+        return " " * m[1].startswith(" ") + "*" + " " * m[1].endswith(" ")
+
+    while (less := re.sub(r"\(\?:([^()]*)\)\??", star, pattern)) != pattern:
+        pattern = less
+    return max((w for w in re.split(" ", pattern) if re.fullmatch("[a-z0-9]+", w)), key=len, default="")
 
 
 def _quote(x: str) -> str:
@@ -127,18 +167,24 @@ def scan(docs: DataFrame) -> DataFrame:
     gate = F.col("plain").rlike(f"(?i) (?:{'|'.join(tests)})")
     upper = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
     out = out.withColumn("lowered", F.when(gate, F.translate("plain", upper, upper.lower()))).drop("plain")
-    there = "filter(array(" + ", ".join(map(_quote, keys)) + "), k -> contains(words, concat(' ', k)))"
+    empty = "cast(array() as array<int>)"
+    tests = [
+        f"if(contains(words, {_quote(' ' + k)}), filter(array(" + ", ".join(
+            f"if({f'contains(words, {_quote(chr(32) + own)}) and ' if (own := literal(p)) else ''}words rlike {_quote(f' (?:{p})(?= )')}, {i + 1}, null)"
+            for i, (_, key, p, *_) in enumerate(all_rules) if key == k) + f"), k -> k is not null), {empty})"
+        for k in keys]
     book = "array(" + ", ".join(
-        f"named_struct('label', {_quote(label)}, 'key', {_quote(key)}, 'p', {_quote(f' (?:{p})(?= )')}, 'rank', {rank * 1000 - i}, 'weight', {weight}D)"
-        for i, (label, key, p, rank, weight) in enumerate(all_rules)) + ")"
+        f"named_struct('label', {_quote(label)}, 'p', {_quote(f' (?:{p})(?= )')}, 'rank', {rank * 1000 - i}, 'weight', {weight}D)"
+        for i, (label, _, p, rank, weight) in enumerate(all_rules)) + ")"
     base = _quote(f" (?:{'|'.join(BASE)})(?= )")
     labelled = "case " + " ".join(f"when contains(z, {_quote(k)}) then {_quote(v)}" for k, v in BASE.items()) + " end"
-    tried = let("there", there, f"filter({book}, r -> array_contains(there, r.key) and words rlike r.p)")
-    more = ", 'label', r.label, 'rank', r.rank, 'weight', r.weight"
-    hits = f"flatten(transform({tried}, r -> {_spans('r.p', more)}))"
-    inside = "exists(hits, t -> t.a <= s.a and t.a + t.n >= s.a + s.n and (t.n > s.n or t.rank > s.rank))"
-    found = let("hits", hits, f"filter(hits, s -> not {inside})")
-    both = f"named_struct('base', {_spans(base, '')}, 'names', array_distinct(transform(regexp_extract_all(words, {base}, 0), z -> {labelled})), 'found', {found})"
+    more, kind = ", 'label', r.label, 'rank', r.rank, 'weight', r.weight", ",label:string,rank:int,weight:double"
+    hits = f"flatten(transform(concat({', '.join(tests)}), i -> {let('r', f'element_at({book}, i)', _spans('r.p', more, kind))}))"
+    # from left to right, longer and higher ones first: one that ends no later than any before it lies inside that one
+    order = "array_sort(transform(hits, t -> named_struct('a', t.a, 'less', -t.n, 'low', -t.rank, 't', t)))"
+    left = running("sorted", "-1", "greatest(s, z.a - z.less)", "if(z.a - z.less > s, z.t, null)", f"struct<a:int,n:int{kind}>")
+    found = let("hits", hits, let("sorted", order, f"filter({left}, t -> t is not null)"))
+    both = f"named_struct('base', {_spans(base, '', '')}, 'names', array_distinct(transform(regexp_extract_all(words, {base}, 0), z -> {labelled})), 'found', {found})"
     out = out.withColumn("scan", F.expr(f"if(lowered is null, null, {let('words', 'lowered', both)})"))
     none = "cast(array() as array<string>)"
     spans, names, found = F.col("scan.base"), F.expr(f"coalesce(scan.names, {none})"), F.col("scan.found")

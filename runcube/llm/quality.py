@@ -5,18 +5,28 @@ field over the two labels, trained here, is decoded with Viterbi; the share of
 words on content lines decides, after the base rules, whether a text stays.
 
 Training takes at most ``SAMPLE`` labelled documents of each quality, chosen by
-the hash of their ids; a document's quality labels all of its lines. Weights
-are the maximum a posteriori ones around ``PRIOR``; without labels, or with one
-class alone, they are ``PRIOR`` itself.
-
-Rows: a null text is an empty one, has no words and fails the base rule.
-Repeated rows get equal results. An empty table gives an empty result. Columns
+the hash of their ids, and of one with more than ``LINES`` lines as many
+consecutive ones at a place that a hash chooses. Only documents are labelled;
+lines get theirs from where lines like them stand: features that are found in
+good documents ``CLEAR`` times as often as in bad ones, each document weighing
+the same, make a line content wherever it is, the reverse boilerplate; others
+take their document's label, blank ones that of the line before. So a text can
+be part content, part boilerplate. Weights are the maximum a posteriori ones
+around ``PRIOR``; without labels, or with one class alone, they are ``PRIOR``
+itself.
+
+Rows: a null text is an empty one, has no words and fails the base rule. A very
+long text is one pass over its lines. Ties: of equally good labellings the one
+with content wins. Repeated rows get equal results; a sampled doc_id that
+several rows have stands for the smallest of their texts. An empty table gives
+an empty result. Columns
 other than ``doc_id`` and ``text`` are passed through by ``keep`` and otherwise
 not read, whatever their names.
 """
 
 from __future__ import annotations
 
+import zlib
 from collections import Counter
 from operator import eq
 
@@ -27,7 +37,7 @@ from pyspark.sql import functions as F
 
 from runcube.llm.common import table
 
-SAMPLE, EPOCHS, MIN_SHARE = 1000, 60, 0.5
+SAMPLE, LINES, CLEAR, EPOCHS, MIN_SHARE = 1000, 256, 4.0, 60, 0.5
 SYMBOLS, BLANK = "#*$%&|<>", " \t\n\v\f\r"
 
 #: Evidence for "content" of each feature, before any training.
@@ -142,15 +152,17 @@ class Labeller:
         if len({y for _, y in docs}) < 2:
             return self
         docs = sorted(docs, key=lambda d: -len(d[0]))
+        lines = line_labels(docs)
         length, y = np.array([len(b) for b, _ in docs]), np.array([k for _, k in docs])
         weight = 0.5 / np.bincount(y, minlength=2)[y] / length
         alive = [int((length > i).sum()) for i in range(length[0])]
         x = [_matrix([docs[j][0][i] for j in range(n)]) for i, n in enumerate(alive)]
+        z = [np.array([lines[j][i] for j in range(n)]) for i, n in enumerate(alive)]
         start, begun = self.weight.copy(), self.move.copy()
-        seen = np.array([[[k == p == q for q in (0, 1)] for p in (0, 1)] for k in (0, 1)], float)[y] * (length - 1)[:, None, None]
+        seen = np.array([[[sum(a == p and b == q for a, b in zip(own, own[1:])) for q in (0, 1)] for p in (0, 1)] for own in lines], float)
         for epoch in range(epochs):
             p, moves = self.marginals(x, alive)
-            g = sum((weight[:n] * (y[:n] - p[i])) @ x[i] for i, n in enumerate(alive))
+            g = sum((weight[:n] * (z[i] - p[i])) @ x[i] for i, n in enumerate(alive))
             h = (weight[:, None, None] * (seen - moves)).sum(0)
             rate = 4.0 / (1 + epoch / 30)
             self.weight = self.weight + rate * (g - 0.1 * pull * (self.weight - start))
@@ -162,6 +174,30 @@ class Labeller:
         return sum(n for n, y in zip(size, self.decode(bits)) if y) / total if total else 0.0
 
 
+def line_labels(docs: list[tuple[list[int], int]], clear: float = CLEAR) -> list[list[int]]:
+    """A label for each line of labelled documents, by the documents in which lines with its features stand."""
+    many = Counter(y for _, y in docs)
+    mass: dict[int, list[float]] = {}
+    for bits, y in docs:
+        for b in bits:
+            mass.setdefault(b, [0.0, 0.0])[y] += 1 / len(bits) / many[y]
+    known = {b: int(good > bad) for b, (bad, good) in mass.items() if max(good, bad) >= clear * min(good, bad)}
+    out = []
+    for bits, y in docs:
+        own: list[int] = []
+        for b in bits:
+            own.append((own[-1] if own else y) if b & 16384 else known.get(b, y))
+        out.append(own)
+    return out
+
+
+def _window(bits: list[int], most: int) -> list[int]:
+    if len(bits) <= most:
+        return bits
+    at = zlib.crc32(np.asarray(bits, np.int32).tobytes()) % (len(bits) - most + 1)
+    return bits[at:at + most]
+
+
 def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Labeller:
     """At most ``sample`` labelled documents of each quality; their features are made where they lie."""
     chosen = [
@@ -173,10 +209,12 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Labeller:
 
     def run(batches):
         for b in batches:
-            bits = [features(t)[0] for t in b.column(1).to_pylist()]
+            bits = [_window(features(t)[0], LINES) for t in b.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), pa.array(bits, pa.list_(pa.int32()))], names=["doc_id", "y", "bits"])
 
-    rows = docs.select("doc_id", "text").join(picked, F.col("doc_id") == F.col("chosen_id")).select(F.col("doc_id").cast("long"), "text", "y").mapInArrow(run, "doc_id long, y int, bits array<int>").collect()
+    rows = docs.select("doc_id", "text").join(picked, F.col("doc_id") == F.col("chosen_id"))
+    rows = rows.groupBy(F.col("doc_id").cast("long").alias("doc_id"), "y").agg(F.min("text").alias("text")).select("doc_id", "text", "y")
+    rows = rows.mapInArrow(run, "doc_id long, y int, bits array<int>").collect()  # 2 * sample * LINES numbers at most
     return Labeller().fit([(r.bits, r.y) for r in sorted(rows, key=lambda r: (r.doc_id is None, r.doc_id, r.bits))])
 
 
