@@ -21,7 +21,9 @@ Trees are cut at the highest level that the sample allows. A node
 there that holds more than ``CELL`` vectors or queries is dealt to several
 cells, vectors times queries, each vector meeting each query in exactly one. In
 a cell the strings are sorted, a query's node is one slice, and the slice is
-multiplied in double precision. A cell returns the best of each of its queries.
+multiplied in double precision. A cell returns the best of each of its queries,
+decided by sums in the order of the coordinates, which are the scores: of equal
+vectors and of equal scores the smaller ids come first, whatever the cell.
 
 Rows: vectors that are null, zero, empty or hold null or non-finite components
 take no part, nor do those of another length than most. Rows that repeat a
@@ -43,11 +45,16 @@ TREES, DEPTH, SAMPLE, RECALL, CELL, TOP, SEED = 24, 32, 96, 0.95, 20_000, 20, 7
 STEP, BLOCK = 4096, 1024
 
 
+def _element(rows: DataFrame, vec_col: str) -> str:
+    """Vectors travel in single precision if they come so, else in double; products are in double anyway."""
+    return "float" if rows.schema[vec_col].dataType.simpleString() == "array<float>" else "double"
+
+
 def classes(rows: DataFrame, id_col: str, vec_col: str, keep: int) -> tuple[DataFrame, DataFrame]:
     """(class_id, vec) of the different vectors, (class_id, vec_id) of their smallest ids."""
-    v = F.col(vec_col).cast("array<double>")
+    v = F.col(vec_col).cast(f"array<{_element(rows, vec_col)}>")
     good = rows.select(F.col(id_col).cast("long").alias("vec_id"), v.alias("vec")).where(
-        "vec_id is not null and size(vec) > 0 and forall(vec, x -> x is not null and not isnan(x) and abs(x) < double('infinity')) and exists(vec, x -> x <> 0)")
+        "vec_id is not null and size(vec) > 0 and forall(vec, x -> x is not null and not isnan(x) and abs(double(x)) < double('infinity')) and exists(vec, x -> x <> 0)")
     length = good.groupBy(F.size("vec").alias("dim")).count().orderBy(F.desc("count"), "dim").first()
     good = good.where(F.size("vec") == (length.dim if length else 0))
     first = good.groupBy("vec_id").agg(F.min("vec").alias("vec"))
@@ -154,7 +161,7 @@ def search(rows: DataFrame, queries: DataFrame, top: int = TOP, id_col: str = "v
     index, members = scratch.write(index, "index"), scratch.write(members, "members")
     asked = scratch.write(asked.join(index, "vec").select(F.col("vec_id").alias("query_id"), "class_id"), "asked")
     ask = scratch.write(index.join(asked.select("class_id").distinct(), "class_id"), "ask")
-    facts = index.agg(F.count("*").alias("n"), F.max(F.size("vec")).alias("dim"), F.max(F.expr("sqrt(aggregate(vec, 0D, (s, x) -> s + x * x))")).alias("norm")).first()
+    facts = index.agg(F.count("*").alias("n"), F.max(F.size("vec")).alias("dim"), F.max(F.expr("sqrt(aggregate(vec, 0D, (s, x) -> s + double(x) * double(x)))")).alias("norm")).first()
     if facts.dim is None or ask.isEmpty():
         return empty
     forest = Forest(facts.dim, facts.norm)
@@ -173,7 +180,7 @@ def search(rows: DataFrame, queries: DataFrame, top: int = TOP, id_col: str = "v
         return run
 
     thin = "class_id long, tree int, node long, string long"
-    wide = thin + ", vec array<double>"
+    wide = f"{thin}, vec array<{_element(rows, vec_col)}>"
     have, want = index.mapInArrow(placed(forest.index, False), thin), ask.mapInArrow(placed(forest.query, False), thin)
     deal = have.groupBy("tree", "node").agg(F.count("*").alias("n")).join(want.groupBy("tree", "node").agg(F.count("*").alias("k")), ["tree", "node"])
     deal = scratch.write(deal.select("tree", "node", F.ceil(F.col("n") / CELL).cast("int").alias("parts"), F.ceil(F.col("k") / CELL).cast("int").alias("turns")), "cells")
@@ -198,12 +205,25 @@ def search(rows: DataFrame, queries: DataFrame, top: int = TOP, id_col: str = "v
     level = scratch.write(n.select(F.col("q").alias("class_id"), stop.cast("int").alias("level")).where("level is not null"), "levels")
     kind = pa.schema([("q", pa.int64()), ("c", pa.int64()), ("s", pa.float64())])
 
-    def nearest(s: np.ndarray, c: np.ndarray) -> np.ndarray:
-        """Places of the best products, one more than an answer holds."""
-        if len(s) <= top + 1:
-            return np.arange(len(s))
-        near = np.flatnonzero(s >= np.partition(s, len(s) - top - 1)[len(s) - top - 1])
-        return near[np.lexsort((c[near], -s[near]))][:top + 1]
+    def nearest(c: np.ndarray, v: np.ndarray, w: np.ndarray, s: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Places and exact products of the best, one more than an answer holds: rounded products leave out
+        what is surely beyond them, sums in the order of the coordinates decide."""
+        near = np.arange(len(s))
+        if len(s) > top + 1:
+            slack = 4 * len(w) * np.finfo(float).eps * np.linalg.norm(w) * forest.norm
+            near = np.flatnonzero(s >= np.partition(s, len(s) - top - 1)[len(s) - top - 1] - slack)
+        sums = np.zeros(len(near))
+        for k, x in enumerate(w):
+            sums += v[near, k] * x
+        order = np.lexsort((c[near], -sums))[:top + 1]
+        return near[order], sums[order]
+
+    def best_of(q, c, v, w, out: list) -> None:
+        """Add (query, candidate, product) of the best candidates of each query."""
+        for i in range(0, len(q), 64):
+            for k, s in enumerate(w[i:i + 64] @ v.T, i):
+                near, sums = nearest(c, v, w[k], s)
+                out.append((np.full(len(near), q[k]), c[near], sums))
 
     def meet(a: pa.Table, b: pa.Table) -> pa.Table:
         if not a.num_rows or not b.num_rows:
@@ -217,13 +237,8 @@ def search(rows: DataFrame, queries: DataFrame, top: int = TOP, id_col: str = "v
         hi = np.searchsorted(string, ((own >> width) + 1) << width)
         out = []
         for node in sorted(set(zip(lo.tolist(), hi.tolist()))):  # queries of one node are multiplied together
-            mine = np.flatnonzero((lo == node[0]) & (hi == node[1]))
-            for i in range(0, len(mine), 64):
-                some = mine[i:i + 64]
-                dots = w[some] @ v[node[0]:node[1]].T
-                for k, s in zip(some, dots):
-                    near = nearest(s, c[node[0]:node[1]])
-                    out.append((np.full(len(near), q[k]), c[node[0] + near], s[near]))
+            mine, own = np.flatnonzero((lo == node[0]) & (hi == node[1])), slice(*node)
+            best_of(q[mine], c[own], v[own], w[mine], out)
         if not out:
             return kind.empty_table()
         return pa.table([np.concatenate(x) for x in zip(*out)], schema=kind)
@@ -232,18 +247,14 @@ def search(rows: DataFrame, queries: DataFrame, top: int = TOP, id_col: str = "v
     found = dealt(index.select("class_id", "vec").mapInArrow(placed(forest.index, True), wide), asking).applyInArrow(meet, "q long, c long, s double")
 
     def best(found: DataFrame) -> DataFrame:
-        # one product can differ in its last bits from cell to cell: the classes are chosen by one of them, the score comes from the vectors
-        found = found.groupBy("q", "c").agg(F.max("s").alias("s"))
-        return found.withColumn("place", F.row_number().over(W.partitionBy("q").orderBy(F.desc("s"), "c"))).where(F.col("place") <= top + 1).select("q", "c")
+        found = found.distinct()  # a pair that several trees have met has one product
+        return found.withColumn("place", F.row_number().over(W.partitionBy("q").orderBy(F.desc("s"), "c"))).where(F.col("place") <= top + 1).select("q", "c", "s")
 
     def scan(a: pa.Table, b: pa.Table) -> pa.Table:
         if not a.num_rows or not b.num_rows:
             return kind.empty_table()
         c, v, q, w, out = a["class_id"].to_numpy(), _vectors(a["vec"].combine_chunks()), b["class_id"].to_numpy(), _vectors(b["vec"].combine_chunks()), []
-        for i in range(0, len(q), 64):
-            for k, s in enumerate(w[i:i + 64] @ v.T, i):
-                near = nearest(s, c)
-                out.append((np.full(len(near), q[k]), c[near], s[near]))
+        best_of(q, c, v, w, out)
         return pa.table([np.concatenate(x) for x in zip(*out)], schema=kind)
 
     found = scratch.write(best(found), "found")
@@ -256,10 +267,7 @@ def search(rows: DataFrame, queries: DataFrame, top: int = TOP, id_col: str = "v
         pick = ["class_id", "vec", "part", "turn"]
         every_one = all_.select(pick).groupBy("part", "turn").cogroup(some.select(pick).groupBy("part", "turn")).applyInArrow(scan, "q long, c long, s double")
         found = found.join(rest.select(F.col("class_id").alias("q")), "q", "left_anti").union(best(every_one))
-    pairs = found.join(index.select(F.col("class_id").alias("c"), F.col("vec").alias("cv")), "c").join(ask.select(F.col("class_id").alias("q"), F.col("vec").alias("qv")), "q")
-    exact = F.expr("aggregate(zip_with(qv, cv, (x, y) -> x * y), 0D, (s, x) -> s + x)")
-    pairs = scratch.write(pairs.select("q", "c", exact.alias("score")), "pairs")
-    full = asked.withColumnRenamed("class_id", "q").join(pairs, "q").join(members.withColumnRenamed("class_id", "c"), "c").where("vec_id <> query_id")
+    full = asked.withColumnRenamed("class_id", "q").join(found.withColumnRenamed("s", "score"), "q").join(members.withColumnRenamed("class_id", "c"), "c").where("vec_id <> query_id")
     full = full.withColumn("rank", F.row_number().over(W.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")))
     return full.where(F.col("rank") <= top).select("query_id", "rank", "vec_id", "score")
 
