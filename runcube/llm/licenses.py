@@ -151,6 +151,15 @@ def literal(pattern: str) -> str:
     return max((w for w in re.split(" ", pattern) if re.fullmatch("[a-z0-9]+", w)), key=len, default="")
 
 
+def _either(words: list[tuple[str, str]]) -> str:
+    """A pattern for any of some words, each with what follows it, that reads common beginnings once."""
+    heads: dict[str, list] = {}
+    for w, end in words:
+        heads.setdefault(w[:1], []).append((w[1:], end))
+    parts = [own[0][1] if not c else c + _either(own) if len(own) > 1 else c + own[0][0] + own[0][1] for c, own in heads.items()]
+    return f"(?:{'|'.join(sorted(parts, key=lambda x: x == ''))})" if len(parts) > 1 else parts[0]
+
+
 def _quote(x: str) -> str:
     return "'" + x.replace("'", "''") + "'"
 
@@ -163,8 +172,7 @@ def scan(docs: DataFrame) -> DataFrame:
     out = docs.select("doc_id", F.concat(F.lit(" "), body, F.lit(" ")).alias("plain"))
     out = out.withColumn("n_words", F.when(F.length("plain") <= 2, F.lit(0)).otherwise(F.expr(_blanks("plain")) - 1).cast("long"))
     # Short keywords count as whole words, with a version number at most, longer ones as beginnings.
-    tests = [k if len(k) > 4 else f"{k}v?[0-9]*(?= )" for k in keys]
-    gate = F.col("plain").rlike(f"(?i) (?:{'|'.join(tests)})")
+    gate = F.col("plain").rlike(f"(?i) {_either([(k, '' if len(k) > 4 else 'v?[0-9]*(?= )') for k in keys])}")
     upper = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
     out = out.withColumn("lowered", F.when(gate, F.translate("plain", upper, upper.lower()))).drop("plain")
     empty = "cast(array() as array<int>)"

@@ -42,7 +42,7 @@ HIT = "struct<a:int,m:string,i:int,j:int>"
 #: The base patterns, in forms that try no place twice: a match starts where its
 #: first character's run starts or where the match before ended. Cards are sought
 #: where separators that join no two digits are blotted out, length unchanged.
-EMAIL = r"(?:(?<![A-Za-z0-9._%+-])|\G)[A-Za-z0-9._%+-]++@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+"
+EMAIL = r"(?:(?<![A-Za-z0-9._%+-])|\G)[A-Za-z0-9._%+-]++@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]++)++"
 IP = r"(?<![0-9])[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++"
 CARD = r"[0-9][0-9 -]*+"
 PHONE = r"\+[0-9][ ().0-9-]+[0-9]"
@@ -143,7 +143,7 @@ def _candidates() -> str:
     cut = f"filter(transform({tokens}, k -> {cut}), k -> k.v rlike '[0-9@]')"
     said = "lower(concat(if(k.i >= 2, w[k.i - 2], ''), ' ', if(k.i >= 1, w[k.i - 1], ''), ' ', k.lead))"
     seed = f"(k.v rlike {_raw(FORMATS)} or (length(k.v) >= 8 and {said} rlike {_raw(NAMES)}))"
-    fails = " or ".join(f"(k.v rlike {_raw(form)} and not ({_check(kind, 'k.v')}))" for kind, form in (("card", "^[0-9](?:-?[0-9]){15,}$"), ("ip", f"^{IP}$"), ("phone", r"^\+[0-9][().0-9-]+[0-9]$")))
+    fails = " or ".join(f"(k.v rlike {_raw(form)} and not ({_check(kind, 'k.v')}))" for kind, form in (("card", "^[0-9][0-9-]{14,}[0-9]$"), ("ip", f"^{IP}$"), ("phone", r"^\+[0-9][().0-9-]+[0-9]$")))
     name = "if(contains(k.lead, '='), k.lead, '')"
     return f"""transform({cut}, k -> named_struct('a', k.a, 'b', k.a + length(k.v), 'v', lower(k.v), 'seed', {seed}, 'bad', {fails},
         'ps', {_patterns('k.v', 'k.i', 'k.i', name)}))"""
