@@ -8,16 +8,22 @@ both orders ends and each fragment moves as a whole.
 
 from __future__ import annotations
 
+from math import lcm
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from runcube.functions import codec, linear
+from runcube.functions.prefix import running
 from runcube.model import Cube, Env
-from runcube.plans import chooser, cost, request, runs
+from runcube.plans import chooser, request, runs
+from runcube.session import Scratch
 
 METHODS = ("sort", "slab", "merge", "bucket")
+#: Cells of the output segments that a group of slices makes together.
+GROUP_CELLS = 1 << 18
 
 
 def target_cube(cube: Cube, order: tuple[int, ...]) -> Cube:
@@ -32,9 +38,7 @@ def _fragments(lp, length, v, cube: Cube, order: tuple[int, ...]):
 
 
 def _values(v, kind: str) -> pa.Array:
-    if isinstance(v, np.ma.MaskedArray):
-        return pa.array(np.ma.getdata(v), mask=np.ma.getmaskarray(v)).cast(codec.ARROW[kind])
-    return pa.array(v).cast(codec.ARROW[kind])
+    return _typed(v, codec.ARROW[kind])
 
 
 def _from_arrow(a: pa.Array):
@@ -48,6 +52,57 @@ def _join(values: list):
     return np.ma.concatenate(values) if any(isinstance(v, np.ma.MaskedArray) for v in values) else np.concatenate(values)
 
 
+class _Slices:
+    """Slices of sorted arrays as rows: (measure, whole-number columns, tag, len, v), made without a step for each slice."""
+
+    def __init__(self, names: tuple[str, ...], value_type: str):
+        self.names, self.value_type, self.rows = names, value_type, []
+
+    @property
+    def schema(self) -> str:
+        return f"measure string, {', '.join(f'{n} long' for n in self.names)}, tag array<long>, len array<long>, v array<{self.value_type}>"
+
+    def add(self, measure: str, keys: list[np.ndarray], tag: np.ndarray, length: np.ndarray, v) -> None:
+        """A slice is a stretch of rows that agree in all keys; the rows lie in the order of the keys."""
+        if not len(tag):
+            return
+        new = np.r_[True, np.zeros(len(tag) - 1, bool)]
+        for k in keys:
+            new[1:] |= k[1:] != k[:-1]
+        cut = np.flatnonzero(new)
+        self.rows.append(([measure] * len(cut), [k[cut] for k in keys], np.diff(np.r_[cut, len(tag)]), tag, length, v))
+
+    def batches(self):
+        if not self.rows:
+            return
+        names, keys, sizes, tags, lengths, values = zip(*self.rows)
+        self.rows = []
+        ends = pa.array(np.r_[0, np.cumsum(np.concatenate(sizes))].astype(np.int32))
+        lists = [pa.ListArray.from_arrays(ends, x) for x in (
+            pa.array(np.concatenate(tags), pa.int64()), pa.array(np.concatenate(lengths), pa.int64()), _values(_join(list(values)), self.value_type))]
+        whole = [pa.array(np.concatenate([k[i] for k in keys]), pa.int64()) for i in range(len(self.names))]
+        yield pa.RecordBatch.from_arrays([pa.array(sum(names, []), pa.string()), *whole, *lists], names=["measure", *self.names, "tag", "len", "v"])
+
+
+def _lists(t: pa.Table):
+    """(offsets, tag, len, v) of the rows of slices; the arrays hold all of them in a row."""
+    columns = [t[k].combine_chunks() for k in ("tag", "len", "v")]
+    size = columns[0].value_lengths().to_numpy()
+    tag, length, v = (c.flatten() for c in columns)
+    return np.r_[0, np.cumsum(size)], tag.to_numpy(), length.to_numpy(), _from_arrow(v)
+
+
+def _ordered(batch: pa.RecordBatch, mode: str):
+    """(measure, lp, len, v) of a batch's segments, those of one measure together and in the order of positions."""
+    own: dict[str, list] = {}
+    for m, *rest in codec.unpack(batch, mode):
+        own.setdefault(m, []).append(rest)
+    for m, parts in own.items():
+        parts = sorted((x for x in parts if len(x[0])), key=lambda x: int(x[0][0]))
+        if parts:
+            yield m, np.concatenate([x[0] for x in parts]), np.concatenate([x[1] for x in parts]), _join([x[2] for x in parts])
+
+
 def fragments(seg: DataFrame, cube: Cube, order: tuple[int, ...]) -> DataFrame:
     """(measure, tag, len, v) inside generated code."""
     out = codec.items(seg, cube)
@@ -62,13 +117,14 @@ def fragments(seg: DataFrame, cube: Cube, order: tuple[int, ...]) -> DataFrame:
 def tag_sort(seg: DataFrame, cube: Cube, order: tuple[int, ...], env: Env | None = None, fan_in: int | None = None, scratch=None, log: dict | None = None) -> tuple[DataFrame, Cube]:
     """Tag every item, range-partition by new segment, sort inside the partition, encode.
 
-    fan_in: sort blocks first and merge so many of them a round, each round
-    written to ``scratch``; for studying the cost model only.
+    fan_in: sort blocks of stored items as they lie in the source, then merge so
+    many of them a round until one run is left, each round written to
+    ``scratch``; for studying the cost model only, since a run must fit a task.
     """
     new = target_cube(cube, order)
-    tagged = codec.with_segments(fragments(seg, cube, order).withColumn("lp", F.col("tag")), new).drop("lp")
     if fan_in:
-        tagged = _rounds(tagged, new, (env or Env()).block, fan_in, scratch, log)
+        return _by_rounds(_blocks(seg, cube, order, (env or Env()).block, log), new, fan_in, scratch or Scratch(seg.sparkSession, "rounds"), log), new
+    tagged = codec.with_segments(fragments(seg, cube, order).withColumn("lp", F.col("tag")), new).drop("lp")
     sorted_ = tagged.repartitionByRange("measure", "seg").sortWithinPartitions("measure", "tag")
     return _encode_sorted(sorted_, new), new
 
@@ -81,11 +137,10 @@ def _encode_sorted(sorted_: DataFrame, new: Cube) -> DataFrame:
         for b in batches:
             t = pa.Table.from_batches([b])
             held = t if held is None else pa.concat_tables([held, t])
-            seg, m = held["seg"].to_numpy(), held["measure"]
-            last = m[-1].as_py() if len(m) else None
-            cut = len(seg)
-            while cut and seg[cut - 1] == seg[-1] and m[cut - 1].as_py() == last:
-                cut -= 1
+            if not held.num_rows:
+                continue
+            starts = np.r_[0, np.flatnonzero(_changes(held)) + 1]
+            cut = int(starts[-1])  # the last segment may go on in the next batch
             if cut:
                 yield codec.pack(_parts(held.slice(0, cut)), new)
                 held = held.slice(cut)
@@ -95,28 +150,76 @@ def _encode_sorted(sorted_: DataFrame, new: Cube) -> DataFrame:
     return sorted_.select("measure", "seg", "tag", "len", "v").mapInArrow(run, new.schema)
 
 
+def _changes(t: pa.Table, segments: bool = True) -> np.ndarray:
+    """Where a row's measure, or its segment if asked for, differs from that of the row before."""
+    name = t["measure"].combine_chunks().dictionary_encode()
+    code = (name.combine_chunks() if isinstance(name, pa.ChunkedArray) else name).indices.to_numpy()
+    out = code[1:] != code[:-1]
+    if segments:
+        seg = t["seg"].to_numpy()
+        out |= seg[1:] != seg[:-1]
+    return out
+
+
 def _parts(t: pa.Table):
-    names = t["measure"].to_pylist()
     tag, length, v = t["tag"].to_numpy(), t["len"].to_numpy(), _from_arrow(t["v"])
-    cut = [i for i in range(len(names)) if i == 0 or names[i] != names[i - 1]]
-    for a, b in zip(cut, [*cut[1:], len(names)]):
-        yield names[a], tag[a:b], length[a:b], v[a:b]
+    cut = np.r_[0, np.flatnonzero(_changes(t, False)) + 1, len(tag)]
+    for a, b in zip(cut[:-1].tolist(), cut[1:].tolist()):
+        yield t["measure"][a].as_py(), tag[a:b], length[a:b], v[a:b]
 
 
-def _rounds(rows: DataFrame, new: Cube, block: int, fan: int, scratch, log: dict | None) -> DataFrame:
-    """Merge ``fan`` runs of ``block`` stored items a round; the last round is the caller's sort."""
+def _blocks(seg: DataFrame, cube: Cube, order: tuple[int, ...], block: int, log: dict | None) -> DataFrame:
+    """Blocks of ``block`` stored items, in the order they have in the source, each sorted by tag: rows (measure, run_id, tag, len, v)."""
+    out = _Slices(("run_id",), cube.value_type)
+    held = codec.items(seg, cube)
+    if cube.mode == "rle":
+        held = _cut(held, request.unit(cube.cards, order))
+    placed = running(held.withColumn("one", F.lit(1)), "lp", {"no": "one"}, cube.cells, group=("measure",))
+    placed = placed.select("measure", F.call_function("div", F.col("no") - 1, F.lit(block).cast("bigint")).alias("run_id"), "lp", F.col("len").cast("bigint").alias("len"), "v")
+
+    def one(t: pa.Table) -> pa.Table:
+        tag = linear.tag_np(t["lp"].to_numpy(), cube.cards, order)
+        by = np.argsort(tag, kind="stable")
+        own = _Slices(("run_id",), cube.value_type)
+        own.add(t["measure"][0].as_py(), [t["run_id"].to_numpy()], tag[by], t["len"].to_numpy()[by], _from_arrow(t["v"])[by])
+        return pa.Table.from_batches(list(own.batches()))
+
+    if log is not None:
+        log |= {"items": held.count()}
+    return placed.groupBy("measure", "run_id").applyInArrow(one, out.schema)
+
+
+def _by_rounds(made: DataFrame, new: Cube, fan: int, scratch, log: dict | None) -> DataFrame:
+    """Merge ``fan`` neighbouring runs of (measure, run_id, tag, len, v) a round until one is left, and encode it.
+    What is logged is counted while it is done: runs before the first round, rounds, and merges."""
     if fan < 2:
         raise ValueError("merging needs at least two buffers")
-    n = rows.count()
-    blocks = max(1, -(-n // block))
-    now, r = rows.withColumn("run_id", F.pmod(F.xxhash64("tag"), F.lit(blocks))), 0
-    while blocks > fan:
-        blocks, r = -(-blocks // fan), r + 1
+    schema = made.schema
+    made = made.groupBy("measure", "run_id").applyInArrow(_merged, schema)  # slices of one run become one
+    now, rounds, merges = scratch.write(made, "round0"), 0, 0
+    first = now.count()
+    while (left := now.agg(F.max("run_id"), F.count("*")).first())[0]:
         now = now.withColumn("run_id", F.call_function("div", F.col("run_id"), F.lit(fan).cast("bigint")))
-        now = scratch.write(now.repartition("run_id").sortWithinPartitions("run_id", "tag"), f"round{r}")
+        rounds += 1
+        now = scratch.write(now.groupBy("measure", "run_id").applyInArrow(_merged, schema), f"round{rounds}")
+        merges += left[1] - now.count()
     if log is not None:
-        log |= {"items": n, "rounds": r + (blocks > 1), "blocks": -(-n // block)}
-    return now.drop("run_id")
+        log |= {"blocks": first, "runs": first, "rounds": rounds, "merges": merges}
+    flat = now.select("measure", F.inline(F.arrays_zip("tag", "len", "v")))
+    return _gather(flat, new)
+
+
+def _merged(t: pa.Table) -> pa.Table:
+    ends, tag, length, v = _lists(t)
+    parts = [(tag[a:b], length[a:b], v[a:b]) for a, b in zip(ends[:-1], ends[1:])]
+    tag, length, v = merge_sorted(parts)
+    kind = t.schema.field("v").type.value_type
+    lists = [pa.ListArray.from_arrays(pa.array([0, len(tag)], pa.int32()), x) for x in (pa.array(tag, pa.int64()), pa.array(length, pa.int64()), _typed(v, kind))]
+    return pa.table([pa.array([t["measure"][0].as_py()], pa.string()), pa.array([t["run_id"][0].as_py()], pa.int64()), *lists], names=["measure", "run_id", "tag", "len", "v"])
+
+
+def _typed(v, kind: pa.DataType) -> pa.Array:
+    return (pa.array(np.ma.getdata(v), mask=np.ma.getmaskarray(v)) if isinstance(v, np.ma.MaskedArray) else pa.array(v)).cast(kind)
 
 
 def tag_sort_hashed(seg: DataFrame, cube: Cube, order: tuple[int, ...]) -> tuple[DataFrame, Cube]:
@@ -128,27 +231,36 @@ def tag_sort_hashed(seg: DataFrame, cube: Cube, order: tuple[int, ...]) -> tuple
 
 def aligned(cube: Cube, order: tuple[int, ...]) -> bool:
     """Do segments hold whole slabs before and after?"""
-    size = request.slab(cube.cards, order)[1]
-    return cube.seg_cells % size == 0 and target_cube(cube, order).seg_cells == cube.seg_cells
+    return request.aligned(cube, order)
 
 
 def slab_scatter(seg: DataFrame, cube: Cube, order: tuple[int, ...], env: Env | None = None) -> tuple[DataFrame, Cube]:
     """Put each item of a slab at its tag in a dense buffer and read the buffer off in order.
 
-    Segments that hold whole slabs are rewritten one by one, without a shuffle.
-    Else items are grouped by slab first; a slab must fit the environment's room.
+    Axes right of the last moved one stay as they are: the buffer has one place
+    for each block of their cells, which keeps its inner order. Segments that hold
+    whole slabs are rewritten one by one, without a shuffle. Else items are grouped
+    by the least stretch that is whole slabs and whole new segments, which gives
+    finished segments after one shuffle, if that many places fit the environment's
+    room; else by slab, and gathered. A slab's buffer must fit the room.
     """
     new = target_cube(cube, order)
-    size = request.slab(cube.cards, order)[1]
-    if size > (env or Env(memory=1 << 24)).room:
-        raise MemoryError(f"a slab of {size} cells does not fit")
+    size, block = request.slab(cube.cards, order)[1], request.unit(cube.cards, order)
+    room = (env or Env(memory=1 << 24)).room
+    if size // block > room:
+        raise MemoryError(f"a slab of {size // block} places does not fit")
 
     def scatter(lp, length, v, base: int, cells: int):
-        """Through a buffer of positions; its cells are the stretch from ``base``."""
+        """Through a buffer of places; those of the stretch of cells from ``base``."""
         tag, length, v = _fragments(lp, length, v, cube, order)
-        at = np.full(cells, -1, np.int64)
-        at[tag - base] = np.arange(len(tag))
-        at = at[at >= 0]
+        old, to = tag - base, (tag - base) // block
+        first = np.flatnonzero(np.r_[True, to[1:] != to[:-1]]) if len(old) else np.empty(0, np.int64)
+        many = np.diff(np.r_[first, len(old)])
+        begins, holds = np.zeros(-(-cells // block), np.int64), np.zeros(-(-cells // block), np.int64)
+        begins[to[first]], holds[to[first]] = first, many
+        full = np.flatnonzero(holds)
+        begins, holds = begins[full], holds[full]
+        at = np.repeat(begins - np.cumsum(holds) + holds, holds) + np.arange(len(old))
         return tag[at], length[at], v[at]
 
     if aligned(cube, order):
@@ -160,16 +272,27 @@ def slab_scatter(seg: DataFrame, cube: Cube, order: tuple[int, ...], env: Env |
 
         return seg.select("measure", "runs", "vals").mapInArrow(run, new.schema), new
 
+    whole = min(lcm(size, new.seg_cells), max(cube.cells, 1))
+    once = whole // block <= room and whole <= (1 << 24)
+    stretch = whole if once else size
     part = codec.items(seg, cube)
     if cube.mode == "rle":
-        part = _cut(part, size)
-    part = part.withColumn("slab", F.call_function("div", F.col("lp"), F.lit(size).cast("bigint")))
+        part = _cut(part, stretch)
+    part = part.withColumn("slab", F.call_function("div", F.col("lp"), F.lit(stretch).cast("bigint")))
+
+    def scattered(t: pa.Table):
+        lp = t["lp"].to_numpy()
+        by = np.argsort(lp, kind="stable")  # a shuffle brings them in any order
+        lp, n, v = lp[by], t["len"].to_numpy().astype(np.int64)[by], _from_arrow(t["v"])[by]
+        return t["measure"][0].as_py(), *scatter(lp, n, v, int(lp[0]) // stretch * stretch, stretch)
+
+    if once:
+        return part.groupBy("measure", "slab").applyInArrow(lambda t: pa.Table.from_batches([codec.pack([scattered(t)], new)]), new.schema), new
 
     def one(t: pa.Table) -> pa.Table:
-        lp, n, v = t["lp"].to_numpy(), t["len"].to_numpy().astype(np.int64), _from_arrow(t["v"])
-        tag, n, v = scatter(lp, n, v, int(lp[0]) // size * size, size)
-        cuts = codec.split(tag, n, v, new.seg_cells) if cube.mode == "rle" else (tag, n, v)
-        return pa.table({"measure": pa.array([t["measure"][0].as_py()] * len(cuts[0]), pa.string()), "tag": pa.array(cuts[0], pa.int64()), "len": pa.array(cuts[1], pa.int64()), "v": _values(cuts[2], cube.value_type)})
+        name, *rest = scattered(t)
+        cuts = codec.split(*rest, new.seg_cells) if cube.mode == "rle" else rest
+        return pa.table({"measure": pa.array([name] * len(cuts[0]), pa.string()), "tag": pa.array(cuts[0], pa.int64()), "len": pa.array(cuts[1], pa.int64()), "v": _values(cuts[2], cube.value_type)})
 
     done = part.groupBy("measure", "slab").applyInArrow(one, f"measure string, tag long, len long, v {cube.value_type}")
     return _gather(done, new), new
@@ -190,56 +313,59 @@ def _gather(rows: DataFrame, new: Cube) -> DataFrame:
     return _encode_sorted(own.repartition("measure", "seg").sortWithinPartitions("measure", "tag"), new)
 
 
-def subrun_merge(seg: DataFrame, cube: Cube, order: tuple[int, ...], env: Env | None = None, tasks: int | None = None, fan_in: int | None = None, log: dict | None = None) -> tuple[DataFrame, Cube]:
+def _group_span(new: Cube) -> int:
+    """Cells of a group of whole output segments."""
+    return max(1, GROUP_CELLS // new.seg_cells) * new.seg_cells
+
+
+def subrun_merge(seg: DataFrame, cube: Cube, order: tuple[int, ...], env: Env | None = None, tasks: int | None = None, fan_in: int | None = None, log: dict | None = None, scratch=None) -> tuple[DataFrame, Cube]:
     """Merge ready-sorted subruns without sorting items.
 
-    A source segment is cut into slices, one for each subrun and range of new
-    segments; inside a slice tags ascend already. Slices are shuffled as arrays
-    and merged pairwise by binary search, ``fan_in`` at a time if given.
+    The segments of a batch are cut into slices, one for each subrun and group of
+    new segments; inside a slice tags ascend already. Slices are shuffled as
+    arrays and merged pairwise by binary search. ``fan_in``: merge whole subruns,
+    so many a round, each round written to ``scratch``; for studying the cost
+    model only, since a run must fit a task.
     """
     new = target_cube(cube, order)
     how = runs.plan(cube.cards, order)
-    width = new.seg_cells
+    span = _group_span(new)
     key_cards = tuple(cube.cards[i] for i in how.key)
-    if log is not None:
-        log |= {"runs": how.count, "rounds": cost.rounds(how.count, fan_in or (env or Env()).buffers)}
 
-    def slices(batches):
-        for b in batches:
-            cols = {k: [] for k in ("measure", "seg", "run", "first", "tag", "len", "v")}
-            for m, lp, n, v in codec.unpack(b, cube.mode):
-                if cube.mode == "rle":
-                    lp, n, v = codec.split(lp, n, v, request.unit(cube.cards, order))
-                tag = linear.tag_np(lp, cube.cards, order)
-                if cube.mode == "rle":  # a fragment can reach over an output segment's end
-                    pieces = codec.split(tag, n, np.arange(len(tag)), width)
-                    tag, n, at = pieces
-                    lp, v = lp[at], v[at]
-                z = linear.codes_np(lp, cube.cards)
-                run = linear.lp_np(z[:, list(how.key)], key_cards) if how.key else np.zeros(len(lp), np.int64)
-                by = np.argsort(run, kind="stable")
-                run, tag, n, v = run[by], tag[by], n[by], v[by]
-                out = tag // width
-                cut = np.flatnonzero(np.r_[True, (run[1:] != run[:-1]) | (out[1:] != out[:-1])]) if len(tag) else []
-                for a, e in zip(cut, [*cut[1:], len(tag)]):
-                    for k, x in zip(cols, (m, int(out[a]), int(run[a]), int(tag[a]), tag[a:e], n[a:e], v[a:e])):
-                        cols[k].append(x)
-            if cols["seg"]:
-                ends = pa.array(np.r_[0, np.cumsum([len(x) for x in cols["tag"]])].astype(np.int32))
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(cols["measure"], pa.string()), *(pa.array(cols[k], pa.int64()) for k in ("seg", "run", "first")),
-                     pa.ListArray.from_arrays(ends, pa.array(np.concatenate(cols["tag"]))), pa.ListArray.from_arrays(ends, pa.array(np.concatenate(cols["len"]))),
-                     pa.ListArray.from_arrays(ends, _values(_join(cols["v"]), cube.value_type))], names=["measure", "seg", "run", "first", "tag", "len", "v"])
+    def slices(names: tuple[str, ...], grouped: bool):
+        def run(batches):
+            for b in batches:
+                out = _Slices(names, cube.value_type)
+                for m, lp, n, v in _ordered(b, cube.mode):
+                    if cube.mode == "rle":
+                        lp, n, v = codec.split(lp, n, v, request.unit(cube.cards, order))
+                    tag = linear.tag_np(lp, cube.cards, order)
+                    if cube.mode == "rle":  # a fragment can reach over the end of an output segment, or of a group of them
+                        tag, n, at = codec.split(tag, n, np.arange(len(tag)), new.seg_cells)
+                        lp, v = lp[at], v[at]
+                    z = linear.codes_np(lp, cube.cards)
+                    own = linear.lp_np(z[:, list(how.key)], key_cards) if how.key else np.zeros(len(lp), np.int64)
+                    by = np.argsort(own, kind="stable")
+                    own, tag, n, v = own[by], tag[by], n[by], v[by]
+                    out.add(m, [tag // span, own] if grouped else [own], tag, n, v)
+                yield from out.batches()
+        return run
+
+    cols = seg.select("measure", "runs", "vals")
+    if fan_in:
+        made = cols.mapInArrow(slices(("run_id",), False), _Slices(("run_id",), cube.value_type).schema)
+        return _by_rounds(made, new, fan_in, scratch or Scratch(seg.sparkSession, "rounds"), log), new
+    if log is not None:
+        log |= {"runs": how.count}
 
     def merge(t: pa.Table) -> pa.Table:
-        tags = [np.asarray(x.values) for x in t["tag"]]
-        parts = [(a, np.asarray(n.values), _from_arrow(v.values)) for a, n, v in zip(tags, t["len"], t["v"])]
-        tag, n, v = merge_sorted(parts, fan_in)
-        return pa.Table.from_batches([codec.pack([(t["measure"][0].as_py(), tag, n, v)], new)])
+        ends, tag, n, v = _lists(t)
+        merged = merge_sorted([(tag[a:b], n[a:b], v[a:b]) for a, b in zip(ends[:-1].tolist(), ends[1:].tolist())])
+        return pa.Table.from_batches([codec.pack([(t["measure"][0].as_py(), *merged)], new)])
 
-    kinds = f"measure string, seg long, run long, first long, tag array<long>, len array<long>, v array<{cube.value_type}>"
-    cut = seg.select("measure", "runs", "vals").mapInArrow(slices, kinds)
-    return cut.groupBy("measure", "seg").applyInArrow(merge, new.schema), new
+    names = ("part", "run")
+    cut = cols.mapInArrow(slices(names, True), _Slices(names, cube.value_type).schema)
+    return cut.groupBy("measure", "part").applyInArrow(merge, new.schema), new
 
 
 def merge_sorted(parts: list, fan_in: int | None = None):
@@ -257,17 +383,16 @@ def merge_sorted(parts: list, fan_in: int | None = None):
             out.append(z)
         return tuple(out)
 
+    if fan_in is not None and fan_in < 2:
+        raise ValueError("merging needs at least two buffers")
     parts = sorted(parts, key=lambda p: p[0][0])
     while len(parts) > 1:
-        if fan_in:
-            groups = [parts[i:i + fan_in] for i in range(0, len(parts), fan_in)]
-            parts = []
-            for g in groups:
-                while len(g) > 1:
-                    g = [two(*g[i:i + 2]) if i + 1 < len(g) else g[i] for i in range(0, len(g), 2)]
-                parts.append(g[0])
-        else:
-            parts = [two(*parts[i:i + 2]) if i + 1 < len(parts) else parts[i] for i in range(0, len(parts), 2)]
+        fan = fan_in or 2
+        groups, parts = [parts[i:i + fan] for i in range(0, len(parts), fan)], []
+        for g in groups:
+            while len(g) > 1:
+                g = [two(*g[i:i + 2]) if i + 1 < len(g) else g[i] for i in range(0, len(g), 2)]
+            parts.append(g[0])
     return parts[0]
 
 
@@ -275,9 +400,11 @@ def bucket_append(seg: DataFrame, cube: Cube, order: tuple[int, ...], env: Env |
     """Swap neighbouring groups P,X,Y,T -> P,Y,X,T: route items to the bucket of their Y coordinate.
 
     What arrives in a bucket in source order is in final order, so slices of a
-    source segment are appended by (bucket, source segment) and no item is
-    compared. With ``scratch`` the buckets are written to files of their own and
-    read back in order. A chain of swaps makes any other order.
+    source segment are appended by (bucket, source) and no item is compared. A
+    group holds the slices of a stretch of whole new segments. With ``scratch``
+    the slices rest in files, one folder for each such stretch, before they are
+    appended. A chain of swaps makes any other order. ``log`` counts what the
+    buckets hold: full blocks written, and flushes of a bucket's last, partial one.
     """
     swap = request.block_swap(cube.cards, order)
     if swap is None:
@@ -291,14 +418,11 @@ def bucket_append(seg: DataFrame, cube: Cube, order: tuple[int, ...], env: Env |
         return seg, cube
     new = target_cube(cube, order)
     p, x, y, t = swap
-    width = new.seg_cells
-    if log is not None:
-        log["swaps"] = log.get("swaps", 0) + 1
-        log |= {"buckets": y, "points": p}
+    span = _group_span(new)
 
     def route(batches):
         for b in batches:
-            cols = {k: [] for k in ("measure", "seg", "bucket", "source", "tag", "len", "v")}
+            out = _Slices(("part", "bucket", "source"), cube.value_type)
             for m, lp, n, v in codec.unpack(b, cube.mode):
                 if not len(lp):
                     continue
@@ -310,33 +434,29 @@ def bucket_append(seg: DataFrame, cube: Cube, order: tuple[int, ...], env: Env |
                 tag = ((point * y + bucket) * x + within // y % x) * t + lp % t
                 full = point * y + bucket
                 if cube.mode == "rle":
-                    tag, n, at = codec.split(tag, n, np.arange(len(tag)), width)
+                    tag, n, at = codec.split(tag, n, np.arange(len(tag)), new.seg_cells)
                     full, v = full[at], v[at]
                 by = np.argsort(full, kind="stable")  # buckets apart, arrival order kept
                 full, tag, n, v = full[by], tag[by], n[by], v[by]
-                out = tag // width
-                cut = np.flatnonzero(np.r_[True, (full[1:] != full[:-1]) | (out[1:] != out[:-1])])
-                for a, e in zip(cut, [*cut[1:], len(tag)]):
-                    for k, z in zip(cols, (m, int(out[a]), int(full[a]), source, tag[a:e], n[a:e], v[a:e])):
-                        cols[k].append(z)
-            if cols["seg"]:
-                ends = pa.array(np.r_[0, np.cumsum([len(z) for z in cols["tag"]])].astype(np.int32))
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(cols["measure"], pa.string()), *(pa.array(cols[k], pa.int64()) for k in ("seg", "bucket", "source")),
-                     pa.ListArray.from_arrays(ends, pa.array(np.concatenate(cols["tag"]))), pa.ListArray.from_arrays(ends, pa.array(np.concatenate(cols["len"]))),
-                     pa.ListArray.from_arrays(ends, _values(_join(cols["v"]), cube.value_type))], names=["measure", "seg", "bucket", "source", "tag", "len", "v"])
+                out.add(m, [tag // span, full, np.full(len(tag), source)], tag, n, v)
+            yield from out.batches()
 
     def append(table: pa.Table) -> pa.Table:
         by = np.lexsort((table["source"].to_numpy(), table["bucket"].to_numpy()))  # whole slices, not items
-        cols = [[table[k][int(i)].values for i in by] for k in ("tag", "len", "v")]
-        part = (table["measure"][0].as_py(), np.concatenate([np.asarray(z) for z in cols[0]]), np.concatenate([np.asarray(z) for z in cols[1]]), _join([_from_arrow(z) for z in cols[2]]))
-        return pa.Table.from_batches([codec.pack([part], new)])
+        ends, tag, n, v = _lists(table)
+        size = np.diff(ends)[by]
+        at = np.repeat(ends[by] - np.cumsum(size) + size, size) + np.arange(len(tag))
+        return pa.Table.from_batches([codec.pack([(table["measure"][0].as_py(), tag[at], n[at], v[at])], new)])
 
-    kinds = f"measure string, seg long, bucket long, source long, tag array<long>, len array<long>, v array<{cube.value_type}>"
-    routed = seg.select("measure", "runs", "vals").mapInArrow(route, kinds)
+    routed = seg.select("measure", "runs", "vals").mapInArrow(route, _Slices(("part", "bucket", "source"), cube.value_type).schema)
     if scratch is not None:
-        routed = scratch.write(routed.withColumn("file", F.pmod(F.col("bucket"), F.lit(min(y, 2000))).cast("int")), "buckets", "file").drop("file")
-    return routed.groupBy("measure", "seg").applyInArrow(append, new.schema), new
+        routed = scratch.write(routed.withColumn("file", F.pmod(F.col("part"), F.lit(2000)).cast("int")), f"buckets{len(log or ())}", "file").drop("file")
+    if log is not None:
+        block = (env or Env()).block
+        held = routed.groupBy("measure", "bucket").agg(F.sum(F.size("tag")).alias("n"))
+        seen = held.agg(F.count("*"), F.sum("n"), F.sum(F.floor(F.col("n") / block)), F.sum((F.col("n") % block > 0).cast("int"))).first()
+        log |= {"swaps": log.get("swaps", 0) + 1, "buckets": y, "points": p, "items": seen[1] or 0, "full_blocks": seen[2] or 0, "flushes": seen[3] or 0}
+    return routed.groupBy("measure", "part").applyInArrow(append, new.schema), new
 
 
 def transpose(seg: DataFrame, cube: Cube, order: tuple[int, ...], env: Env | None = None, method: str = "auto", items: int | None = None) -> tuple[DataFrame, Cube]:

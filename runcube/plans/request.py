@@ -53,6 +53,11 @@ def unit(cards: tuple[int, ...], order: tuple[int, ...]) -> int:
     return prod(cards[k:])
 
 
+def aligned(cube, order: tuple[int, ...]) -> bool:
+    """Do the segments of a cube hold whole slabs before and after?"""
+    return cube.seg_cells % max(1, slab(cube.cards, order)[1]) == 0 and cube.permuted(order).seg_cells == cube.seg_cells
+
+
 def block_swap(cards: tuple[int, ...], order: tuple[int, ...]) -> tuple[int, int, int, int] | None:
     """(P, X, Y, T): the order turns P,X,Y,T into P,Y,X,T; None if it is not of that form."""
     c, o = fused(cards, order)
