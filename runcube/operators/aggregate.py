@@ -16,6 +16,7 @@ from pyspark.sql import functions as F
 from runcube.functions import codec, linear
 from runcube.model import Cube, Env
 from runcube.operators.transpose import transpose
+from runcube.session import Scratch
 
 AGGREGATES = ("sum", "count", "min", "max", "avg", "var", "stddev")
 
@@ -40,9 +41,16 @@ def _parts(cube: Cube, group: int, aggs: tuple[str, ...], skip: bool) -> list[Co
     if fill:
         total = F.coalesce(F.sum(value * F.col("len")), F.lit(0)) + F.lit(c) * gone
     some = gone > 0
-    square = F.sum(value.cast("double") * value * F.col("len")) + (F.lit(float(c) ** 2) * gone if fill else 0.0)
     mean = total / number
-    variance = (square - number * mean * mean) / (number - 1)
+    if cube.value_type == "bigint":  # exact: raw squares of large values would cancel
+        exact = lambda x: x.cast("decimal(38,0)")
+        square = F.coalesce(F.sum(exact(exact(value) * exact(value) * exact(F.col("len")))), exact(F.lit(0))) + (exact(F.lit(c) * F.lit(c)) * exact(gone) if fill else exact(F.lit(0)))
+        off = exact(square) * exact(number) - exact(total) * exact(total)
+        variance = F.when(number > 1, off.cast("double") / (number * (number - 1)).cast("double"))
+    else:  # beside a value of the group's own size
+        middle = F.lit(float(c)) if fill else F.lit(0.0)
+        away = F.sum((value - middle) * (value - middle) * F.col("len"))
+        variance = F.when(number > 1, (F.coalesce(away, F.lit(0.0)) - number * (mean - middle) * (mean - middle)) / (number - 1))
     out = {
         "sum": total.cast(cube.value_type), "count": number.cast("bigint"), "avg": mean.cast("double"), "var": variance, "stddev": F.sqrt(variance),
         "min": F.when(some, F.least(F.min("v"), F.lit(c).cast(cube.value_type))).otherwise(F.min("v")) if fill else F.min("v"),
@@ -103,20 +111,23 @@ def collapsed_cube(seg: DataFrame, cube: Cube, axes: tuple[str, ...], agg: str =
 
 def weighted_average(seg: DataFrame, cube: Cube, axes: tuple[str, ...], value: str, weight: str) -> DataFrame:
     """(lp, wavg, weight) for each group with a kept cell of either measure: sum(v*w) / sum(w), removed cells at their constant."""
-    c = cube.constant or 0
+    c = cube.constant
     pair = codec.decode(seg.where(F.col("measure").isin(value, weight)), cube).groupBy("lp").agg(
         F.max(F.when(F.col("measure") == value, F.col("v"))).alias("v"), F.max(F.when(F.col("measure") == weight, F.col("v"))).alias("w"))
     own = linear.codes(F.col("lp"), cube.cards)
     left = [i for i in range(len(cube.axes)) if cube.names[i] not in axes]
     at = linear.lp([own[i] for i in left], tuple(cube.cards[i] for i in left)) if left else F.lit(0).cast("bigint")
+    if c is None:  # a cell that lacks either counts for nothing
+        pair, c = pair.where("v is not null and w is not null"), 0
     v, w = F.coalesce("v", F.lit(c)), F.coalesce("w", F.lit(c))
     gone = F.lit(group_cells(cube, axes)) - F.count("*")
     out = pair.groupBy(at.alias("at")).agg((F.sum(v * w) + F.lit(c * c) * gone).alias("vw"), (F.sum(w) + F.lit(c) * gone).alias("w"))
     return out.select(F.col("at").alias("lp"), F.when(F.col("w") != 0, F.col("vw") / F.col("w")).alias("wavg"), F.col("w").cast("bigint").alias("weight"))
 
 
-def lattice(seg: DataFrame, cube: Cube, sets: list[tuple[str, ...]]) -> dict[tuple[str, ...], tuple[DataFrame, Cube | None]]:
-    """Sums for several sets of axes to keep; each from the smallest result so far that holds it."""
+def lattice(seg: DataFrame, cube: Cube, sets: list[tuple[str, ...]], scratch: Scratch | None = None) -> dict[tuple[str, ...], tuple[DataFrame, Cube | None]]:
+    """Sums for several sets of axes to keep; each from the smallest result so far that holds it, which is computed and written once."""
+    scratch = scratch or Scratch(seg.sparkSession, "lattice")
     done: dict[tuple[str, ...], tuple[DataFrame, Cube]] = {cube.names: (seg, cube)}
     out = {}
     for keep in sorted(sets, key=lambda s: -len(s)):
@@ -125,8 +136,11 @@ def lattice(seg: DataFrame, cube: Cube, sets: list[tuple[str, ...]]) -> dict[tup
         gone = tuple(n for n in c.names if n not in keep)
         if not gone:
             out[tuple(keep)] = (codec.decode(s, c).select("measure", "lp", F.col("v").alias("sum")), c)
-        else:
-            out[tuple(keep)] = collapse(s, c, gone)
-            if keep and len(keep) < len(c.names):
-                done[tuple(keep)] = collapsed_cube(s, c, gone)
+            continue
+        sums, rest = collapse(s, c, gone)
+        sums = scratch.write(sums, f"keep-{len(out)}")
+        out[tuple(keep)] = (sums, rest)
+        if rest is not None:
+            new = replace(rest, constant=None if c.constant is None else c.constant * group_cells(c, gone))
+            done[tuple(keep)] = (codec.compress(sums.select("measure", "lp", F.col("sum").alias("v")), new), new)
     return out

@@ -51,28 +51,32 @@ def _merged(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
 
 
 def codes_of(books: dict[str, DataFrame], cube: Cube, where: dict) -> dict[str, set[int]]:
-    """Predicates on members to code sets. A predicate is a value, a set of values, or SQL over ``member``."""
-    out = {}
+    """Predicates on members to code sets. A predicate is a value, a set of values, or SQL over ``member``.
+    What has to be looked up is, for all axes, in one job."""
+    out, asked = {}, None
     for a in cube.axes:
         if a.name not in where:
             continue
         p = where[a.name]
-        if a.kind == "code":
-            if isinstance(p, str):
-                spark = next(iter(books.values())).sparkSession
-                found = spark.range(a.card).select(F.col("id").alias("code"), (F.col("id") + a.base).alias("member")).where(p)
-                out[a.name] = {r.code for r in found.select("code").collect()}
-            else:
-                out[a.name] = {int(x) - a.base for x in (p if isinstance(p, (set, list, tuple)) else [p])}
+        if a.kind == "code" and not isinstance(p, str):
+            out[a.name] = {int(x) - a.base for x in (p if isinstance(p, (set, list, tuple)) else [p])}
             continue
-        book = books[a.name]
-        if isinstance(p, (set, list, tuple)):
-            book = book.where(F.col("member").isin(*p))
-        elif isinstance(p, str) and p.startswith("sql:"):
-            book = book.where(p[4:])
+        if a.kind == "code":
+            spark = next(iter(books.values())).sparkSession
+            book = spark.range(a.card).select(F.col("id").alias("code"), (F.col("id") + a.base).alias("member")).where(p)
         else:
-            book = book.where(F.col("member").eqNullSafe(F.lit(p)))
-        out[a.name] = {r.code for r in book.select("code").collect()}  # members of one axis
+            book = books[a.name]
+            if isinstance(p, (set, list, tuple)):
+                book = book.where(F.col("member").isin(*p))
+            elif isinstance(p, str) and p.startswith("sql:"):
+                book = book.where(p[4:])
+            else:
+                book = book.where(F.col("member").eqNullSafe(F.lit(p)))
+        own = book.select(F.lit(a.name).alias("axis"), F.col("code").cast("bigint").alias("code"))
+        asked = own if asked is None else asked.union(own)
+        out[a.name] = set()
+    for r in asked.collect() if asked is not None else []:  # members of the axes, as many as the predicates hold
+        out[r.axis].add(r.code)
     return out
 
 

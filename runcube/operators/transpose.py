@@ -423,22 +423,19 @@ def bucket_append(seg: DataFrame, cube: Cube, order: tuple[int, ...], env: Env |
     def route(batches):
         for b in batches:
             out = _Slices(("part", "bucket", "source"), cube.value_type)
-            for m, lp, n, v in codec.unpack(b, cube.mode):
-                if not len(lp):
-                    continue
-                source = int(lp[0])
+            for m, lp, n, v in _ordered(b, cube.mode):
                 if cube.mode == "rle":
                     lp, n, v = codec.split(lp, n, v, t)
-                within = lp // t
+                within, source = lp // t, lp // cube.seg_cells
                 point, bucket = within // (x * y), within % y
                 tag = ((point * y + bucket) * x + within // y % x) * t + lp % t
                 full = point * y + bucket
                 if cube.mode == "rle":
                     tag, n, at = codec.split(tag, n, np.arange(len(tag)), new.seg_cells)
-                    full, v = full[at], v[at]
+                    full, source, v = full[at], source[at], v[at]
                 by = np.argsort(full, kind="stable")  # buckets apart, arrival order kept
-                full, tag, n, v = full[by], tag[by], n[by], v[by]
-                out.add(m, [tag // span, full, np.full(len(tag), source)], tag, n, v)
+                full, source, tag, n, v = full[by], source[by], tag[by], n[by], v[by]
+                out.add(m, [tag // span, full, source], tag, n, v)
             yield from out.batches()
 
     def append(table: pa.Table) -> pa.Table:

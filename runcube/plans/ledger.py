@@ -18,11 +18,17 @@ class Ledger:
     shuffle_records: int = 0
     spill_bytes: int = 0
     peak_memory: int = 0
+    items: int = 0
+    rounds: int = 0
+    flushes: int = 0
     extra: dict = field(default_factory=dict)
 
 
-def run(spark: SparkSession, make, **extra) -> Ledger:
-    """Run what ``make`` returns into nothing and read the status store; only sums reach the driver."""
+def run(spark: SparkSession, make, log: dict | None = None, **extra) -> Ledger:
+    """Run what ``make`` returns into nothing and read the status store; only sums reach the driver.
+
+    log: what the method counted while it ran (items, rounds, flushes).
+    """
     out = Ledger(extra=extra)
     group = f"ledger-{time.monotonic_ns()}"
     spark.sparkContext.setJobGroup(group, group)
@@ -53,4 +59,6 @@ def run(spark: SparkSession, make, **extra) -> Ledger:
             out.spill_bytes += data.diskBytesSpilled()
             out.peak_memory = max(out.peak_memory, data.peakExecutionMemory())
     spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+    for k in ("items", "rounds", "flushes"):
+        setattr(out, k, int((log or {}).get(k, 0)))
     return out

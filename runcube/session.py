@@ -16,13 +16,15 @@ cloudpickle.register_pickle_by_value(runcube)
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or, only where that is unset, a temporary one."""
+    """The folder that driver and executors share: spark.checkpoint.dir, or, only where that is unset and all run in one process, a temporary one."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named
     now = spark.sparkContext._jsc.sc().getCheckpointDir()
     if now.isDefined():
         return now.get()
+    if not spark.sparkContext.master.startswith("local["):
+        raise RuntimeError("spark.checkpoint.dir has to name a folder that driver and executors share")
     own = "file://" + tempfile.mkdtemp(prefix="runcube-")
     spark.sparkContext.setCheckpointDir(own)
     return own

@@ -79,4 +79,4 @@ def read(spark: SparkSession, path: str, measures: tuple[str, ...] | None = None
             a, b = lo // cube.seg_cells, hi // cube.seg_cells
             keep = keep | (F.col("bucket").between(a // head["per_bucket"], b // head["per_bucket"]) & F.col("seg").between(a, b))
         df = df.where(keep)
-    return df.drop("bucket").select("measure", "seg", "lp_lo", "lp_hi", "n", "runs", "vals"), cube
+    return df.select("measure", "seg", "lp_lo", "lp_hi", "n", "runs", "vals"), cube

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from runcube.functions import linear
 from runcube.model import Axis, Cube
+from runcube.session import Scratch
 
 #: Members up to which a dictionary is broadcast; beyond, it is joined by sort and merge.
 SMALL = 100_000
@@ -23,16 +24,18 @@ class Dim:
     kind: str = "dictionary"
 
 
-def members(df: DataFrame, dim: Dim) -> DataFrame:
+def members(df: DataFrame, dim: Dim, small: int = SMALL) -> DataFrame:
     """(code, member) in natural order, null last. Two levels: ranges of the sorted members, then places inside one."""
     own = df.select(F.col(dim.name).alias("member")).distinct()
     n = own.count()
-    if n <= SMALL:
+    if n <= small:
         return own.select((F.row_number().over(W.orderBy(F.col("member").asc_nulls_last())) - 1).cast("bigint").alias("code"), "member")
-    parts = own.repartitionByRange(max(1, n // SMALL), F.col("member").asc_nulls_last()).withColumn("part", F.spark_partition_id())
+    scratch = Scratch(df.sparkSession, "dictionary")  # sampled ranges can differ from run to run: they are written once
+    parts = own.repartitionByRange(max(1, n // small), F.col("member").asc_nulls_last()).withColumn("part", F.spark_partition_id())
+    parts = scratch.write(parts, "ranges")
     placed = parts.withColumn("place", F.row_number().over(W.partitionBy("part").orderBy(F.col("member").asc_nulls_last())) - 1)
     size = parts.groupBy("part").count().withColumn("before", F.coalesce(F.sum("count").over(W.orderBy("part").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)))
-    return placed.join(F.broadcast(size), "part").select((F.col("place") + F.col("before")).cast("bigint").alias("code"), "member")
+    return scratch.write(placed.join(F.broadcast(size), "part").select((F.col("place") + F.col("before")).cast("bigint").alias("code"), "member"), "book")
 
 
 def build(df: DataFrame, dims: list[Dim], measures: tuple[str, ...] = ("v",), **storage) -> tuple[Cube, dict[str, DataFrame]]:

@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from runcube.functions import codec, linear, sqlsurface
 from runcube.functions.prefix import following, ranged
 from runcube.model import Axis, Cube, Env, Params
-from runcube.operators import aggregate, algebra, baseline, search, transpose
+from runcube.operators import aggregate, algebra, baseline, index, search, transpose
 from runcube.plans import chooser, cost, ledger, request, runs
 from runcube.session import Scratch
 from runcube.sources import colfile, tables
@@ -47,6 +47,9 @@ ROWS = {
     "c_events": "SELECT event_type AS x0, user_id AS x1, date_diff('day', DATE '1970-01-01', ts::DATE) AS x2, hour(ts) AS x3, count(*)::BIGINT AS cnt FROM events GROUP BY ALL",
     "c_part": "SELECT p_brand AS x0, p_type AS x1, p_size AS x2, count(*)::BIGINT AS cnt, min(round(p_retailprice * 100)::BIGINT)::BIGINT AS least, max(round(p_retailprice * 100)::BIGINT)::BIGINT AS most FROM part GROUP BY ALL",
     "c_supp": "SELECT n_regionkey AS x0, n_nationkey AS x1, s_suppkey AS x2, count(*)::BIGINT AS cnt FROM supplier JOIN nation ON s_nationkey = n_nationkey GROUP BY ALL",
+    "c_events_h": "SELECT event_type AS x0, date_diff('day', DATE '1970-01-01', ts::DATE) AS x1, hour(ts) AS x2, count(*)::BIGINT AS cnt FROM events GROUP BY ALL",
+    "c_labels": "SELECT lang AS x0, source AS x1, quality AS x2, toxic AS x3, count(*)::BIGINT AS cnt FROM labels JOIN documents USING (doc_id) GROUP BY ALL",
+    "c_conv": "SELECT conv_id AS x0, turn AS x1, role AS x2, count(*)::BIGINT AS cnt FROM conversations GROUP BY ALL",
     "c_docs": "SELECT lang AS x0, source AS x1, least(n_chars // 1000, 4) AS x2, count(*)::BIGINT AS cnt FROM documents GROUP BY ALL",
 }
 
@@ -173,6 +176,34 @@ def _(spark, sf):
     return out
 
 
+_SHAPES = ("c_orders", "c_line", "c_line_month", "c_events", "c_events_h", "c_part", "c_supp", "c_docs", "c_labels", "c_conv")
+
+
+def _measures_sql(name: str) -> str:
+    """One row for each mode: what is stored of a whole measure, whatever the segments."""
+    cells = " * ".join(f"c{i}" for i in range(len(tables.shape(name)[1])))
+    return f"""SELECT '{name}' AS cube, mode, (CASE mode WHEN 'constant' THEN kept ELSE same END)::BIGINT AS items, (CASE mode WHEN 'constant' THEN stretches ELSE same END)::BIGINT AS runs,
+        kept::BIGINT AS kept, cells::BIGINT AS cells, round(kept * 1000000.0 / cells)::BIGINT AS density_ppm FROM (SELECT * FROM
+        (SELECT count(*) AS kept, count(*) FILTER (WHERE apart) AS stretches, count(*) FILTER (WHERE apart OR other) AS same FROM
+            (SELECT lag(lp) OVER o IS DISTINCT FROM lp - 1 AS apart, lag(v) OVER o IS DISTINCT FROM v AS other FROM ({cells_sql(name, 'cnt')}) WINDOW o AS (ORDER BY lp))),
+        (WITH {coded(name)} SELECT {cells} AS cells FROM c), (SELECT unnest(['constant', 'rle']) AS mode))"""
+
+
+@query("compression_measures", " UNION ALL ".join(f"SELECT * FROM ({_measures_sql(n)})" for n in _SHAPES))
+def _(spark, sf):
+    """Items, stretches, kept cells and density of cubes from dense to sparse, in both modes."""
+    out = None
+    for name in _SHAPES:
+        for mode in ("constant", "rle"):
+            s = tables.load(spark, sf, name, ("cnt",), mode=mode)
+            kept = s.seg.agg(F.coalesce(F.sum(F.expr("aggregate(runs, 0L, (s, r) -> s + r.len)")), F.lit(0)).cast("bigint").alias("kept"))
+            runs_ = codec.sequences(s.seg)[0] if mode == "constant" else codec.value_runs(s.seg, s.cube)
+            one = kept.join(runs_.agg(F.count("*").alias("runs")))  # one row each
+            one = one.select(F.lit(name).alias("cube"), F.lit(mode).alias("mode"), F.col("kept" if mode == "constant" else "runs").alias("items"), "runs", "kept", F.lit(s.cube.cells).cast("bigint").alias("cells"), F.round(F.col("kept") * 1000000.0 / s.cube.cells).cast("bigint").alias("density_ppm"))
+            out = one if out is None else out.union(one)
+    return out
+
+
 # --- point, slice, column files ---------------------------------------------------------------
 
 def _point(spark, sf, where):
@@ -200,6 +231,23 @@ def _(spark, sf):
     return baseline.scan_lookup(s.seg, s.cube, lo).agg(F.coalesce(F.sum("v"), F.lit(0)).cast("bigint").alias("cnt"))
 
 
+@query("point_lookup_indexed", _point_sql(*_HERE))
+def _(spark, sf):
+    """Through the index over stored headers: of all files one is opened for each measure."""
+    s = tables.load(spark, sf, "c_orders", target=512)
+    w = search.codes_of(s.books, s.cube, {"nation": 3, "segment": "BUILDING", "priority": "1-URGENT", "status": "F", "year": 1996})
+    found = index.build(s.seg, s.cube, f"{Scratch(spark, 'index').root}/c_orders", files=8)
+    got = found.point(spark, search.ranges(s.cube, w)[0][0])
+    return got.agg(F.max(F.when(F.col("measure") == "cnt", F.col("v"))).alias("cnt"), F.max(F.when(F.col("measure") == "cents", F.col("v"))).alias("cents"))
+
+
+@query("index_range", f"SELECT lp, v FROM ({cells_sql('c_events', 'cnt')}) WHERE lp BETWEEN 100000 AND 200000")
+def _(spark, sf):
+    s = tables.load(spark, sf, "c_events", ("cnt",), target=4096)
+    found = index.build(s.seg, s.cube, f"{Scratch(spark, 'index').root}/c_events", files=16)
+    return codec.decode(found.segments_for(spark, [(100_000, 200_000)]), s.cube).where("lp between 100000 and 200000").select("lp", "v")
+
+
 @query("slice_dice", f"WITH {coded('c_orders')} SELECT {lp_sql((0, 1, 2, 3, 4))} AS lp, cnt AS v FROM z, c WHERE x0 IN (2, 3, 7) AND x2 LIKE '%-H%' AND x4 BETWEEN 1996 AND 1998")
 def _(spark, sf):
     s = tables.load(spark, sf, "c_orders", ("cnt",), target=512)
@@ -251,13 +299,13 @@ _TR = {
     "move_right": ("c_line_supp", "qty", (0, 2, 3, 1), ("sort", "slab", "merge", "bucket")),
     "move_right_events": ("c_events", "cnt", (0, 2, 3, 1), ("sort", "slab", "merge", "bucket")),
     "swap": ("c_line_supp", "qty", (0, 3, 2, 1), ("sort", "slab", "merge", "bucket")),
-    "swap_events": ("c_events", "cnt", (0, 3, 2, 1), ("sort", "merge")),
+    "swap_events": ("c_events", "cnt", (0, 3, 2, 1), ("sort", "merge", "slab", "bucket")),
     "collapse_mid": ("c_orders", "cnt", (0, 2, 3, 4, 1), ("sort", "slab", "merge", "bucket")),
-    "group_left": ("c_orders", "cents", (2, 3, 0, 1, 4), ("bucket", "merge")),
-    "group_right_past": ("c_orders", "cents", (0, 2, 3, 1, 4), ("bucket", "merge")),
-    "reverse": ("c_orders", "cnt", (4, 3, 2, 1, 0), ("sort", "merge")),
-    "reverse_part": ("c_part", "cnt", (2, 1, 0), ("sort", "merge", "bucket")),
-    "local": ("c_line_supp", "qty", (0, 1, 3, 2), ("slab", "bucket")),
+    "group_left": ("c_orders", "cents", (2, 3, 0, 1, 4), ("bucket", "merge", "sort", "slab")),
+    "group_right_past": ("c_orders", "cents", (0, 2, 3, 1, 4), ("bucket", "merge", "sort", "slab")),
+    "reverse": ("c_orders", "cnt", (4, 3, 2, 1, 0), ("sort", "merge", "slab")),
+    "reverse_part": ("c_part", "cnt", (2, 1, 0), ("sort", "merge", "bucket", "slab")),
+    "local": ("c_line_supp", "qty", (0, 1, 3, 2), ("slab", "bucket", "sort", "merge")),
 }
 for _k, (_n, _m, _o, _ways) in _TR.items():
     for _w in _ways:
@@ -395,6 +443,15 @@ def _(spark, sf):
     return decoded(part, s.cube, s.books).groupBy("year").agg(F.sum("v").cast("bigint").alias("total"))
 
 
+@query("agg_moments", f"""WITH {coded('c_part')}, g AS (SELECT x0 AS brand, sum(most) AS t, sum(most::HUGEINT * most) AS q, any_value(c1 * c2) AS n FROM z, c GROUP BY x0)
+    SELECT brand, round(t::DOUBLE / n * 100)::BIGINT AS mean, round((n * q - t::HUGEINT * t)::DOUBLE / (n * (n - 1)))::BIGINT AS variance, round(sqrt((n * q - t::HUGEINT * t)::DOUBLE / (n * (n - 1))) * 100)::BIGINT AS deviation FROM g""")
+def _(spark, sf):
+    """Mean, variance and deviation over all cells of a group, removed ones included."""
+    s = tables.load(spark, sf, "c_part", ("most",))
+    out, cube = aggregate.collapse(s.seg, s.cube, ("type", "size"), ("avg", "var", "stddev"))
+    return decoded(out, cube, s.books).select("brand", F.round(F.col("avg") * 100).cast("bigint").alias("mean"), F.round("var").cast("bigint").alias("variance"), F.round(F.col("stddev") * 100).cast("bigint").alias("deviation"))
+
+
 @query("agg_weighted_average", f"SELECT x0 AS flag, x1 AS status, round(sum(qty * cnt) * 10000.0 / sum(cnt))::BIGINT AS wavg, sum(cnt)::BIGINT AS weight FROM ({ROWS['c_line']}) GROUP BY x0, x1")
 def _(spark, sf):
     s = tables.load(spark, sf, "c_line", ("cnt", "qty"))
@@ -487,6 +544,57 @@ def _(spark, sf):
     return out
 
 
+#: Counted in literal mode: request, cube, measure, order, SQL of the number of subruns, and of a bucket.
+_ROUNDS = (("group_right", "c_orders", "cnt", (0, 3, 4, 1, 2), "c3 * c4", "z0, z3, z4", "c0 * c3 * c4"), ("reverse_part", "c_part", "cnt", (2, 1, 0), "c0 * c1", None, None),
+           ("collapse_mid", "c_orders", "cnt", (0, 2, 3, 4, 1), "c1", "z0, z2, z3, z4", "c0 * c2 * c3 * c4"))
+_FAN, _ITEMS = 3, 64
+
+
+def _rounds_sql(request_, name, measure, _, s, bucket, most) -> str:
+    def r(n):
+        return f"list_min(list_filter(range(0, 40), lambda r: {_FAN}::DOUBLE ** r >= {n}))::BIGINT"
+    z = f"WITH {coded(name)}, k AS (SELECT * FROM z WHERE {measure} <> 0)"
+    out = f"""SELECT * FROM ({z} SELECT '{request_}' AS request, 'sort' AS method, {r(f'ceil(n / {_ITEMS}.0)')} AS rounds, 0::BIGINT AS flushes, 0::BIGINT AS most_flushes FROM (SELECT count(*) AS n FROM k))
+        UNION ALL SELECT * FROM ({z} SELECT '{request_}', 'merge', {r(s)}, 0::BIGINT, 0::BIGINT FROM c)"""
+    return out if bucket is None else out + f"""
+        UNION ALL SELECT * FROM ({z} SELECT '{request_}', 'bucket', 0::BIGINT, (SELECT count(*) FILTER (WHERE n % {_ITEMS} > 0) FROM (SELECT count(*) AS n FROM k GROUP BY {bucket}))::BIGINT, ({most})::BIGINT FROM c)"""
+
+
+@query("rounds_measured", " UNION ALL ".join(_rounds_sql(*x) for x in _ROUNDS))
+def _(spark, sf):
+    """Merge rounds and bucket flushes as counted while blocks, subruns and buckets were worked off literally."""
+    out, scratch, env = [], Scratch(spark, "literal"), Env(_FAN, _ITEMS)
+    for k, (request_, name, measure, order, _, bucket, _) in enumerate(_ROUNDS):
+        s = tables.load(spark, sf, name, (measure,), target=512)
+        ways = {"sort": lambda log, at: transpose.tag_sort(s.seg, s.cube, order, env, _FAN, at, log), "merge": lambda log, at: transpose.subrun_merge(s.seg, s.cube, order, env, fan_in=_FAN, log=log, scratch=at)}
+        if bucket:
+            ways["bucket"] = lambda log, at: transpose.bucket_append(s.seg, s.cube, order, env, at, log)
+        for method, way in ways.items():
+            log: dict = {}
+            got = ledger.run(spark, lambda w=way, log=log: w(log, Scratch(spark, f"literal-{k}-{method}"))[0], log)
+            out.append((request_, method, int(log.get("rounds", 0)), int(log.get("flushes", 0)), int(log.get("points", 0) * log.get("buckets", 0))))
+    return spark.createDataFrame(out, "request string, method string, rounds long, flushes long, most_flushes long")
+
+
+_DEARER = {"printed": "(points * buckets + 2)::DOUBLE / (blocks - 1) + 2", "exact": "(points * buckets + 2)::DOUBLE / (2 * (blocks - 1)) + 2"}
+
+
+@query("observation_merge_bucket", _grid_sql() + " " + " UNION ALL ".join(
+    f"""SELECT '{n}' AS rule, count(*) FILTER (WHERE said)::BIGINT AS points, count(*) FILTER (WHERE said AND merge_real <= bucket_real)::BIGINT AS false_alarms, count(*) FILTER (WHERE NOT said AND merge_real > bucket_real + 1e-6)::BIGINT AS missed
+    FROM (SELECT ln(runs) / ln(buffers) > {t} AS said, 2 * (ln(runs) / ln(buffers) * (blocks - 1) + 1) AS merge_real, (4 * blocks + points * buckets)::DOUBLE AS bucket_real FROM k)""" for n, t in _DEARER.items()))
+def _(spark, sf):
+    """Where merging is said to be dearer than buckets, by the printed threshold and by subtraction, against real-valued costs."""
+    g, out = grid(spark), None
+    deep = F.log(F.col("runs").cast("double")) / F.log(F.col("buffers").cast("double"))
+    kd = F.col("points") * F.col("buckets")
+    merge, bucket = 2 * (deep * (F.col("blocks") - 1) + 1), (4 * F.col("blocks") + kd).cast("double")
+    for n, by in (("printed", F.col("blocks") - 1), ("exact", 2 * (F.col("blocks") - 1))):
+        said = deep > (kd + 2).cast("double") / by + 2
+        one = g.agg(F.lit(n).alias("rule"), *[F.coalesce(F.sum(x.cast("int")), F.lit(0)).cast("bigint").alias(k) for k, x in (("points", said), ("false_alarms", said & (merge <= bucket)), ("missed", ~said & (merge > bucket + 1e-6)))])
+        out = one if out is None else out.union(one)
+    return out
+
+
 @query("chooser_grid")
 def _(spark, sf):
     """Each order of the orders cube under four memory budgets and three rules."""
@@ -679,6 +787,28 @@ def _(spark, sf):
     return g.select("nation", "segment", "cnt", F.rank().over(w).cast("long").alias("rnk"), F.dense_rank().over(w).cast("long").alias("dense"), F.row_number().over(u).cast("long").alias("rn"), F.ntile(2).over(u).cast("long").alias("half"))
 
 
+@query("win_distribution", f"SELECT nation, segment, round(percent_rank() OVER w * 1000000)::BIGINT AS pct, round(cume_dist() OVER w * 1000000)::BIGINT AS cume, first_value(cnt) OVER w AS least, nth_value(cnt, 2) OVER (PARTITION BY nation ORDER BY cnt, segment ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS second FROM (SELECT nation, segment, count(*)::BIGINT AS cnt FROM {_O} GROUP BY ALL) WINDOW w AS (PARTITION BY nation ORDER BY cnt, segment)")
+def _(spark, sf):
+    g = _orders(spark, sf).groupBy("nation", "segment").agg(F.count("*").alias("cnt"))
+    w = W.partitionBy("nation").orderBy("cnt", "segment")
+    return g.select("nation", "segment", F.round(F.percent_rank().over(w) * 1000000).cast("bigint").alias("pct"), F.round(F.cume_dist().over(w) * 1000000).cast("bigint").alias("cume"), F.first("cnt").over(w).alias("least"), F.nth_value("cnt", 2).over(w.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)).alias("second"))
+
+
+@query("agg_distribution", f"SELECT segment, round(quantile_cont(price, 0.5))::BIGINT AS middle, round(quantile_cont(price, 0.9))::BIGINT AS upper, arg_max(year, (price, year)) AS year_of_most, count(*) FILTER (WHERE status = 'F')::BIGINT AS closed, bool_or(status = 'P') AS any_open, list_sort(list(DISTINCT status)) AS states FROM {_O} GROUP BY segment")
+def _(spark, sf):
+    return _orders(spark, sf).groupBy("segment").agg(
+        F.round(F.percentile("price", F.lit(0.5))).cast("bigint").alias("middle"), F.round(F.percentile("price", F.lit(0.9))).cast("bigint").alias("upper"), F.max_by("year", F.struct("price", "year")).alias("year_of_most"),
+        F.count_if(F.col("status") == "F").alias("closed"), F.bool_or(F.col("status") == "P").alias("any_open"), F.sort_array(F.collect_set("status")).alias("states"))
+
+
+@query("sub_exists", "SELECT s_suppkey, (SELECT max(l_quantity) FROM lineitem WHERE l_suppkey = s_suppkey)::BIGINT AS most FROM supplier WHERE EXISTS (SELECT 1 FROM lineitem WHERE l_suppkey = s_suppkey AND l_returnflag = 'R') AND s_nationkey IN (SELECT n_nationkey FROM nation WHERE n_regionkey <= 2)")
+def _(spark, sf):
+    for t in ("supplier", "lineitem", "nation"):
+        tables.table(spark, sf, t).createOrReplaceTempView(f"sub_{t}")
+    return spark.sql("""select s_suppkey, cast((select max(l_quantity) from sub_lineitem where l_suppkey = s_suppkey) as bigint) as most from sub_supplier
+        where exists (select 1 from sub_lineitem where l_suppkey = s_suppkey and l_returnflag = 'R') and s_nationkey in (select n_nationkey from sub_nation where n_regionkey <= 2)""")
+
+
 @query("win_lag_runs", f"SELECT nation, year, cnt, coalesce(cnt - lag(cnt) OVER (PARTITION BY nation ORDER BY year), 0)::BIGINT AS step FROM (SELECT nation, year, count(*)::BIGINT AS cnt FROM {_O} GROUP BY ALL)")
 def _(spark, sf):
     g = _orders(spark, sf).groupBy("nation", "year").agg(F.count("*").alias("cnt"))
