@@ -30,8 +30,8 @@ def running(df: DataFrame, key: str, sums: dict[str, str], space: int, parts: in
     total = cut.groupBy(*group, "range_no").agg(*[F.sum(old).alias(f"{new}_all") for new, old in sums.items()])
     number = -(-space // _width(space, parts))
     if number > MANY:
-        total = running(total, "range_no", {f"{new}_upto": f"{new}_all" for new in sums}, number, parts, group)
-        total = total.select(*group, "range_no", *[(F.col(f"{new}_upto") - F.col(f"{new}_all")).alias(f"{new}_before") for new in sums])
+        total = running(total.withColumnRenamed("range_no", "range_key"), "range_key", {f"{new}_upto": f"{new}_all" for new in sums}, number, parts, group)
+        total = total.select(*group, F.col("range_key").alias("range_no"), *[(F.col(f"{new}_upto") - F.col(f"{new}_all")).alias(f"{new}_before") for new in sums])
     else:
         before = W.partitionBy(*group).orderBy("range_no").rowsBetween(W.unboundedPreceding, -1)
         total = total.select(*group, "range_no", *[F.coalesce(F.sum(f"{new}_all").over(before), F.lit(0)).alias(f"{new}_before") for new in sums])
@@ -51,9 +51,9 @@ def following(df: DataFrame, key: str, new: str, space: int, parts: int = PARTS,
     first = cut.groupBy(*group, "range_no").agg(F.min(key).alias("first_key"))
     number = -(-space // _width(space, parts))
     if number > MANY:  # of the ranges that are there, the next one's first key
-        first = following(first, "range_no", "next_range", number, parts, group)
-        then = first.select(*group, F.col("range_no").alias("next_range"), F.col("first_key").alias("next_first"))
-        first = first.join(then, [*group, "next_range"], "left").select(*group, "range_no", "next_first")
+        first = following(first.withColumnRenamed("range_no", "range_key"), "range_key", "next_range", number, parts, group)
+        then = first.select(*group, F.col("range_key").alias("next_range"), F.col("first_key").alias("next_first"))
+        first = first.join(then, [*group, "next_range"], "left").select(*group, F.col("range_key").alias("range_no"), "next_first")
     else:
         after = W.partitionBy(*group).orderBy("range_no").rowsBetween(1, 1)
         first = first.select(*group, "range_no", F.first("first_key").over(after).alias("next_first"))

@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from dataclasses import replace
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -35,14 +37,43 @@ def join_cells(a: DataFrame, cube_a: Cube, b: DataFrame, cube_b: Cube, kind: str
 
 
 def combine(op: str, a: DataFrame, cube_a: Cube, b: DataFrame, cube_b: Cube) -> tuple[DataFrame, Cube]:
-    """Cell by cell; the constants are combined once. Both cubes carry one measure."""
-    both = join_cells(a, cube_a, b, cube_b)
-    x, y = F.coalesce("a", F.lit(cube_a.constant)), F.coalesce("b", F.lit(cube_b.constant))
+    """Cell by cell; the constants are combined once. Both cubes carry one measure.
+
+    Whole numbers in constant mode meet segment by segment, and positions of the
+    two are merged there; other cubes meet cell by cell.
+    """
     c, d = cube_a.constant, cube_b.constant
     whole = {"add": lambda: c + d, "sub": lambda: c - d, "mul": lambda: c * d, "div": lambda: c / d if d else None}[op]
     constant = None if c is None or d is None else whole()
     new = replace(cube_a, measures=(op,), constant=constant, value_type="double" if op == "div" else cube_a.value_type)
-    return codec.compress(both.select(F.lit(op).alias("measure"), "lp", OPS[op](x, y).alias("v")), new), new
+    plain = op != "div" and constant is not None and cube_a.value_type == cube_b.value_type == "bigint" and cube_a.mode == cube_b.mode == "constant"
+    if plain:
+        b, cube_b = aligned(b, cube_b, cube_a)
+    if not plain or cube_a.seg_cells != cube_b.seg_cells:
+        both = join_cells(a, cube_a, b, cube_b)
+        x, y = F.coalesce("a", F.lit(cube_a.constant)), F.coalesce("b", F.lit(cube_b.constant))
+        return codec.compress(both.select(F.lit(op).alias("measure"), "lp", OPS[op](x, y).alias("v")), new), new
+
+    def cells(t: pa.Table):
+        own = [(lp, v) for part in t.to_batches() for _, lp, _, v in codec.unpack(part, "constant")]
+        return own[0] if own else (np.empty(0, np.int64), np.empty(0, np.int64))
+
+    def meet(s: pa.Table, t: pa.Table) -> pa.Table:
+        (p, x), (q, y) = cells(s), cells(t)
+        at = np.union1d(p, q)
+        left, right = np.full(len(at), c, np.int64), np.full(len(at), d, np.int64)
+        left[np.searchsorted(at, p)], right[np.searchsorted(at, q)] = x, y
+        if any(isinstance(v, np.ma.MaskedArray) for v in (x, y)):  # a null on either side gives a null
+            gone = np.zeros(len(at), bool)
+            gone[np.searchsorted(at, p)] |= np.ma.getmaskarray(x)
+            gone[np.searchsorted(at, q)] |= np.ma.getmaskarray(y)
+            left = np.ma.array(left, mask=gone)
+        v = {"add": np.add, "sub": np.subtract, "mul": np.multiply}[op](left, right)
+        keep = np.ma.getmaskarray(v) | (np.ma.getdata(v) != constant)
+        return pa.Table.from_batches([codec.pack([(op, at[keep], np.ones(int(keep.sum()), np.int64), v[keep])], new)])
+
+    cols = ("measure", "seg", "runs", "vals")
+    return a.select(*cols).groupBy("seg").cogroup(b.select(*cols).groupBy("seg")).applyInArrow(meet, new.schema), new
 
 
 def scalar(op: str, seg: DataFrame, cube: Cube, by: float) -> tuple[DataFrame, Cube]:
