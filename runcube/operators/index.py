@@ -15,7 +15,6 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from runcube.functions import codec
 from runcube.model import Cube
 from runcube.sources import colfile
 
@@ -54,10 +53,12 @@ class HeaderIndex:
     def point(self, spark: SparkSession, lp: int, measures: tuple[str, ...] | None = None) -> DataFrame:
         """(measure, v) at a position; the constant where it is removed."""
         names = measures or self.cube.measures
-        found = codec.decode(self.segments_for(spark, [(lp, lp)], names), self.cube).where(F.col("lp") == lp).withColumn("there", F.lit(1))
-        every = spark.range(1).select(F.explode(F.array(*[F.lit(m) for m in names])).alias("measure"))
-        return every.join(found, "measure", "left").select(
-            "measure", F.when(F.col("there") == 1, F.col("v")).otherwise(F.lit(self.cube.constant).cast(self.cube.value_type)).alias("v"))
+        place = f"int(run.phys + {lp}L - run.lp)" if self.cube.mode == "constant" else "run.phys"
+        held = self.segments_for(spark, [(lp, lp)], names).select("measure", "vals", F.expr(f"filter(runs, r -> r.lp <= {lp} and {lp} < r.lp + r.len)[0]").alias("run"))
+        found = {r.measure: r.v for r in held.where("run is not null").select("measure", F.expr(f"vals[{place}]").alias("v")).collect()}  # one row for each measure at most
+        kind = self.cube.value_type
+        rows = [F.struct(F.lit(m).alias("measure"), F.lit(found.get(m, self.cube.constant)).cast(kind).alias("v")) for m in names]
+        return spark.range(1).select(F.inline(F.array(*rows)))
 
 
 def build(seg: DataFrame, cube: Cube, path: str, files: int = 8) -> HeaderIndex:
