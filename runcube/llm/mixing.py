@@ -7,15 +7,18 @@ target = min(weight * level, most * size), found in one pass over the sources
 ordered by the level at which each fills up.
 
 A source gives whole epochs first. For the rest its documents stand in the
-order of a hash of their ids. Hashes are split into ranges by their leading
-digits; sums per range, a running sum over a source's ranges, and a running sum
-inside the one range where the budget ends give the exact place of the cut, so
-no task sorts a whole source. The cut falls between whole documents, at most
+order of a hash of their ids. Only as much of that order is made as the cut
+needs: hashes are split into ranges by their leading digits; sums per range, a
+running sum over a source's ranges, and a sort and running sum inside the one
+range where the budget ends give the exact place of the cut, so no task sorts a
+whole source. The sources themselves, one row each, are ordered in one task. The cut falls between whole documents, at most
 half a document from the budget. A document's hash tells on which side of the
 cut it stands, so no text is shuffled to apply it.
 
-Rows: a null text has size 0; a null source is a source of its own; rows that
-repeat a doc_id stand and fall together; an empty table, or one without words,
+Rows: a null text has size 0; a null source is a source of its own; a very long
+text counts whole, so a cut can miss its budget by half of it; rows that repeat
+a doc_id stand and fall together, and ties of the hash are ties of the id; an
+empty table, or one without words,
 takes nothing. Only doc_id, text and source are read; ``mix`` passes on all
 columns, whatever their names.
 """
