@@ -23,6 +23,7 @@ words; neither changes a result.
 
 from __future__ import annotations
 
+import hashlib
 import re
 from itertools import chain
 
@@ -54,6 +55,9 @@ class Model:
         self.score = {self.pieces[i]: (sp.get_score(i), i) for i in ids if i not in self.raw and i not in self.special}
         if bad := [p for p in self.score if MARK in p.lstrip(MARK)]:
             raise ValueError(f"pieces go on after a mark inside: {bad[:3]}")
+        self.names = np.array(self.plain, object)
+        self.is_raw = np.zeros(len(self.pieces), bool)
+        self.is_raw[list(self.raw)] = True
         self.unknown = min(s for s, _ in self.score.values()) - 10
         self.tree: tuple = ({}, None, b"")  # what may follow, score and id of the piece that ends here
         for piece in sorted(self.score):
@@ -75,7 +79,7 @@ class Model:
         """
         out: dict[str, bytes] = {}
         tree, single, lost, byte = self.tree, self.score, self.unknown, self.byte
-        total, prev, ids, way = [0.0], [0], [b""], [[(0, tree)]]
+        total, step, way = [0.0], [(0, b"")], [[(0, tree)]]
         before = ""
         for word in sorted(words):
             k = 0
@@ -84,7 +88,7 @@ class Model:
                     break
                 k += 1
             at = k + len(lead) + 1 if out else 1
-            del total[at:], prev[at:], ids[at:], way[at:]
+            del total[at:], step[at:], way[at:]
             end = at - 1
             for c in word[k:] if out else lead + word:  # the lead is gone through once
                 top, on, back, path = None, [], end, b""
@@ -103,26 +107,26 @@ class Model:
                     way[end] = None
                 end += 1
                 total.append(top)
-                prev.append(back)
-                ids.append(path)
+                step.append((back, path))
                 on.append((end, tree))
                 way.append(on)
             path = []
             while end:
-                path.append(ids[end])
-                end = prev[end]
+                end, last = step[end]
+                path.append(last)
             out[word] = b"".join(reversed(path))
             before = word
         return out
 
-    def decode(self, ids: list[int] | None) -> str | None:
+    def decode(self, ids: list[int] | np.ndarray | None) -> str | None:
         if ids is None:
             return None
-        if self.raw.keys().isdisjoint(ids):
-            text = "".join(map(self.plain.__getitem__, ids))
+        at = np.asarray(ids, np.int64)
+        if not self.is_raw[at].any():
+            text = "".join(self.names[at].tolist())
             return text[1:] if text.startswith(" ") else text
         out, run = [], bytearray()
-        for i in ids:
+        for i in at.tolist():
             if i in self.raw:
                 run.append(self.raw[i])
                 continue
@@ -205,8 +209,8 @@ def blocks(texts, most: int):
         yield held
 
 
-def encode(docs: DataFrame, path: str = MODEL) -> DataFrame:
-    """doc_id, ids: array of int."""
+def encode(docs: DataFrame, path: str = MODEL, digest: bool = False) -> DataFrame:
+    """doc_id, ids: array of int; with ``digest`` also decoded_sha256, of the text that the ids were decoded to (null: no text)."""
     model = docs.sparkSession.sparkContext.broadcast(Model(path))
     kind = docs.schema["doc_id"].dataType.simpleString()
 
@@ -219,27 +223,33 @@ def encode(docs: DataFrame, path: str = MODEL) -> DataFrame:
                 ends = np.cumsum([0, *(len(x or b"") // 4 for x in ids)], dtype=np.int32)
                 flat = pa.array(np.frombuffer(b"".join(x for x in ids if x), "<i4"))
                 found = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), flat, mask=pa.array([x is None for x in ids]))
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(at, len(ids)), found], names=["doc_id", "ids"])
+                cols = [b.column(0).slice(at, len(ids)), found]
+                if digest:
+                    cols.append(pa.array([None if x is None else _sha(encoder.model.decode(np.frombuffer(x, "<i4"))) for x in ids], pa.string()))
+                yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "ids", "decoded_sha256"][:len(cols)])
                 at += len(ids)
 
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, ids array<int>")
+    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, ids array<int>{', decoded_sha256 string' * digest}")
 
 
-def decode(tokens: DataFrame, path: str = MODEL, ids: bool = False) -> DataFrame:
-    """doc_id, text of (doc_id, ids); the ids between the two if asked for."""
+def _sha(text: str) -> str:
+    return hashlib.sha256(text.encode("utf-8", "surrogatepass")).hexdigest()
+
+
+def decode(tokens: DataFrame, path: str = MODEL) -> DataFrame:
+    """doc_id, text of (doc_id, ids)."""
     model = tokens.sparkSession.sparkContext.broadcast(Model(path))
     kind = tokens.schema["doc_id"].dataType.simpleString()
 
     def run(batches):
         for b in batches:
-            text = [model.value.decode(x.as_py()) for x in b.column(1)]
-            cols = [b.column(0), *([b.column(1)] if ids else []), pa.array(text, pa.string())]
-            yield pa.RecordBatch.from_arrays(cols, names=["doc_id", *(["ids"] if ids else []), "text"])
+            text = [model.value.decode(x.values.to_numpy()) if x.is_valid else None for x in b.column(1)]
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(text, pa.string())], names=["doc_id", "text"])
 
-    return tokens.select("doc_id", "ids").mapInArrow(run, f"doc_id {kind}, {'ids array<int>, ' * ids}text string")
+    return tokens.select("doc_id", "ids").mapInArrow(run, f"doc_id {kind}, text string")
 
 
 def op4_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Ids, and the SHA-256 of the text that they decode to (null: no text): equal to that of the document's text."""
-    tokens = decode(encode(table(spark, sf_dir, "documents")), ids=True)
-    return tokens.select("doc_id", F.when(F.col("ids").isNull(), 0).otherwise(F.size("ids")).cast("long").alias("n_tokens"), "ids", F.sha2("text", 256).alias("decoded_sha256"))
+    tokens = encode(table(spark, sf_dir, "documents"), digest=True)
+    return tokens.select("doc_id", F.when(F.col("ids").isNull(), 0).otherwise(F.size("ids")).cast("long").alias("n_tokens"), "ids", "decoded_sha256")

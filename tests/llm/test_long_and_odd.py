@@ -37,6 +37,15 @@ def test_shared_beginnings_beyond_what_is_held():
     assert model.best(words) == alone
 
 
+def test_digests_of_decoded_texts(spark, sf):
+    import hashlib
+
+    text = {r.doc_id: r.text for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
+    for r in pieces.op4_sentencepiece(spark, sf).collect():
+        assert r.decoded_sha256 == (None if text[r.doc_id] is None else hashlib.sha256(text[r.doc_id].encode()).hexdigest())
+        assert r.n_tokens == len(r.ids or [])
+
+
 def test_bare_words_go_the_best_way():
     model = pieces.Model()
     text = "some ▁information here▁and there"
