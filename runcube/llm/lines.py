@@ -9,11 +9,11 @@ or more is a chunk of its own (``None``: no such chunk, as ``op1_line_dedup``
 has it). A document of which no word is left is marked ``left_out``: a place
 that is kept has words, so no chunk is lost with it.
 
-Keys are hashes of 128 bits. The first pass counts keys alone; only chunks whose
-key is found again send their bytes, which are compared: chunks are grouped by
-(key, bytes), a map-side combine shrinks them to one copy per task. What is left
-is thin, a key with its first document. Where one key stands for several byte
-strings, the bytes go along, and each string has its own first place. The keys
+Chunks are grouped by their bytes, not by a hash alone: the first pass groups
+by (hash of 128 bits, bytes), which a map-side combine shrinks to one copy per
+task. What is left is thin, a key with its first document. Where one key stands
+for several byte strings, the bytes go along, and each string has its own first
+place. The keys
 go to the documents' thin chunk lists by a sort-merge join (a chunk in a third
 of all documents can be split at run time) and from there, as one list for each
 document, to the documents. No list is longer than its own document, but for
@@ -123,12 +123,14 @@ def _emit(docs: DataFrame, how: dict, narrow: int, bodies: bool = False) -> Data
 def repeated(docs: DataFrame, scratch: Scratch, narrow: int = 64, **how) -> DataFrame:
     """(high, low, body, first_doc): chunks found more than once, equal byte for byte; body only where a key has several."""
     key = ["high", "low"]
-    again = _emit(docs, how, narrow).groupBy(*key).agg(F.sum("times").alias("n")).where("n > 1").select(*key)
-    again = scratch.write(again, "again")
-    same = _emit(docs, how, narrow, True).join(again, key, "left_semi").groupBy(*key, "body").agg(F.sum("times").alias("times"), F.min("doc_id").alias("first_doc"))
-    same = scratch.write(same, "same")
-    many = same.groupBy(*key).agg((F.count("*") > 1).alias("many"))
-    return same.where("times > 1").join(many, key).select(*key, F.when(F.col("many"), F.col("body")).alias("body"), "first_doc")
+    same = _emit(docs, how, narrow, True).groupBy(*key, "body").agg(F.sum("times").alias("times"), F.min("doc_id").alias("first_doc"))
+    thin = same.groupBy(*key).agg(F.count("*").alias("bodies"), F.max("times").alias("times"), F.min("first_doc").alias("first_doc"))
+    thin = scratch.write(thin.where("times > 1 or bodies > 1"), "keys")
+    out = thin.where("bodies = 1").select(*key, F.lit(None).cast("binary").alias("body"), "first_doc")
+    shared = thin.where("bodies > 1").select(*key)
+    if not shared.isEmpty():
+        out = out.union(same.join(shared, key, "left_semi").where("times > 1").select(*key, "body", "first_doc"))
+    return out
 
 
 def dedup_lines(docs: DataFrame, narrow: int = 64, min_left: int = MIN_LEFT, **how) -> DataFrame:
@@ -141,7 +143,8 @@ def dedup_lines(docs: DataFrame, narrow: int = 64, min_left: int = MIN_LEFT, **h
     names = docs.columns
     at = names.index("text")
     plain = docs.toDF(*[f"c{i}" for i in range(len(names))])  # no name can clash
-    wide = plain.join(marks, F.col(f"c{names.index('doc_id')}") == F.col("mark_id"), "left").drop("mark_id")
+    # the same plan at every size: what is broadcast here would grow with the documents
+    wide = plain.join(marks.hint("merge"), F.col(f"c{names.index('doc_id')}") == F.col("mark_id"), "left").drop("mark_id")
     schema = ", ".join(f"c{i} {f.dataType.simpleString()}" for i, f in enumerate(docs.schema)) + ", removed_lines long, removed_words long, left_out boolean"
 
     def rebuild(text: str, marks: list) -> tuple[str, int, int, bool]:
