@@ -35,7 +35,7 @@ from pyspark.sql import functions as F
 from runcube.llm.common import table
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
-MARK, BLOCK, CACHE, KEEP, HOLD = "▁", 4_000_000, 600_000, 64, 256
+MARK, BLOCK, CACHE, KEEP, HOLD = "▁", 1_000_000, 250_000, 64, 256
 _WORDS = re.compile(f"{MARK}+[^{MARK}]*|[^{MARK}]+")
 
 
