@@ -54,7 +54,7 @@ class HeaderIndex:
         """(measure, v) at a position; the constant where it is removed."""
         names = measures or self.cube.measures
         place = f"int(run.phys + {lp}L - run.lp)" if self.cube.mode == "constant" else "run.phys"
-        held = self.segments_for(spark, [(lp, lp)], names).select("measure", "vals", F.expr(f"filter(runs, r -> r.lp <= {lp} and {lp} < r.lp + r.len)[0]").alias("run"))
+        held = self.segments_for(spark, [(lp, lp)], names).select("measure", "vals", F.expr(f"get(filter(runs, r -> r.lp <= {lp} and {lp} < r.lp + r.len), 0)").alias("run"))
         found = {r.measure: r.v for r in held.where("run is not null").select("measure", F.expr(f"vals[{place}]").alias("v")).collect()}  # one row for each measure at most
         kind = self.cube.value_type
         rows = [F.struct(F.lit(m).alias("measure"), F.lit(found.get(m, self.cube.constant)).cast(kind).alias("v")) for m in names]

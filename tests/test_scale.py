@@ -99,6 +99,7 @@ def test_index_opens_one_file(spark, tmp_path):
     values = [(i * 3) % 4 for i in range(400)]
     found = index.build(stored(spark, values, cube), cube, f"{tmp_path}/cube", files=8)
     assert len(found.bounds["v"]) == 8
+    assert [found.point(spark, lp).first().v for lp in range(28, 36)] == values[28:36]  # removed ones in the midst of a segment too
     for lp in (0, 17, 49, 50, 399):
         part = found.segments_for(spark, [(lp, lp)])
         assert len(part.inputFiles()) == (lp > 0) and part.count() <= 1  # position 0 is removed: no file holds it
