@@ -19,6 +19,13 @@ of all documents can be split at run time) and from there, as one list for each
 document, to the documents. No list is longer than its own document, but for
 strings that share a key with one of its own.
 
+``dedup_folded`` works on folded lines (``folds``) in place of the text's own, so
+that passages are found which begin and end inside lines. Repeated chunks are
+grouped by key and bytes, the bytes of those found more than once go to the
+documents, and a chunk goes only where its bytes are equal. A stretch of such
+chunks goes if it has ``LEAST`` words or more, or two newlines (several whole
+lines); a shorter one is a common phrase and stays.
+
 Rows: a null or empty text has no chunk; a very long text is one row like any
 other and its chunks stay within its lines; a row without doc_id is left as it
 is and counts for nothing; rows that repeat a doc_id count as one document and
@@ -29,14 +36,16 @@ table gives an empty result.
 
 from __future__ import annotations
 
+import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from runcube.llm import folds
 from runcube.llm.common import Scratch, table
 
-WINDOW, DIVISOR, LONG, MIN_LEFT = 2, 2, 50, 1
+WINDOW, DIVISOR, LONG, MIN_LEFT, LEAST = 2, 2, 50, 1, 20
 _BASE, _MASK = 0x9E3779B97F4A7C15, (1 << 64) - 1
 
 
@@ -140,13 +149,6 @@ def dedup_lines(docs: DataFrame, narrow: int = 64, min_left: int = MIN_LEFT, **h
     keys = scratch.write(repeated(docs, scratch, narrow, **how), "repeated")
     marks = _emit(docs, how, narrow).join(keys, ["high", "low"]).where("times > 1 or doc_id <> first_doc or body is not null").groupBy(
         F.col("doc_id").alias("mark_id")).agg(F.collect_set(F.struct("high", "low", "body", (F.col("doc_id") == F.col("first_doc")).alias("first"))).alias("marks"))
-    names = docs.columns
-    at = names.index("text")
-    plain = docs.toDF(*[f"c{i}" for i in range(len(names))])  # no name can clash
-    # the same plan at every size: what is broadcast here would grow with the documents
-    wide = plain.join(marks.hint("merge"), F.col(f"c{names.index('doc_id')}") == F.col("mark_id"), "left").drop("mark_id")
-    schema = ", ".join(f"c{i} {f.dataType.simpleString()}" for i, f in enumerate(docs.schema)) + ", removed_lines long, removed_words long, left_out boolean"
-
     def rebuild(text: str, marks: list) -> tuple[str, int, int, bool]:
         gone = {(m["high"], m["low"], m["body"]): m["first"] for m in marks}
         lines, cut, words = text.split("\n"), set(), 0
@@ -164,6 +166,18 @@ def dedup_lines(docs: DataFrame, narrow: int = 64, min_left: int = MIN_LEFT, **h
         left = "\n".join(x for i, x in enumerate(lines) if i not in cut)
         return left, len(cut), words, len(left.split(None, min_left)) < min_left
 
+    return _rebuilt(docs, marks, rebuild)
+
+
+def _rebuilt(docs: DataFrame, marks: DataFrame, rebuild) -> DataFrame:
+    """All rows and columns, text as ``rebuild`` makes it of a text and its marks, and the three columns it adds."""
+    names = docs.columns
+    at = names.index("text")
+    plain = docs.toDF(*[f"c{i}" for i in range(len(names))])  # no name can clash
+    # the same plan at every size: what is broadcast here would grow with the documents
+    wide = plain.join(marks.hint("merge"), F.col(f"c{names.index('doc_id')}") == F.col("mark_id"), "left").drop("mark_id")
+    schema = ", ".join(f"c{i} {f.dataType.simpleString()}" for i, f in enumerate(docs.schema)) + ", removed_lines long, removed_words long, left_out boolean"
+
     def run(batches):
         for b in batches:
             texts, marks = b.column(at).to_pylist(), b.column(b.num_columns - 1).to_pylist()
@@ -179,5 +193,71 @@ def dedup_lines(docs: DataFrame, narrow: int = 64, min_left: int = MIN_LEFT, **h
     return out.toDF(*names, *more)
 
 
+def _folded(docs: DataFrame, how: dict, narrow: int, bodies: bool) -> DataFrame:
+    """One row for each chunk of folded lines: doc_id, high, low, perhaps its bytes."""
+    kind = docs.schema["doc_id"].dataType.simpleString()
+
+    def run(batches):
+        for b in batches:
+            b = b.filter(b.column(0).is_valid())
+            for row, data, ends in folds.slices(b.column(1)):
+                c = folds.cut(data, ends, **how)
+                if not len(c.doc):
+                    continue
+                cols = [b.column(0).take(pa.array(c.doc + row)), pa.array(c.high >> (64 - narrow)), pa.array(c.low >> (64 - narrow))]
+                if bodies:
+                    cols.append(c.bodies(data))
+                yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "high", "low", "body"][:len(cols)])
+
+    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, high long, low long" + ", body binary" * bodies)
+
+
+def dedup_folded(docs: DataFrame, narrow: int = 64, least: int = LEAST, **how) -> DataFrame:
+    """As ``dedup_lines``, by chunks of folded lines; removed_lines counts these.
+
+    least: words of a stretch of repeated chunks that goes; how: ``fold`` and ``reach``; narrow: bits of each half
+    of a key, fewer only to provoke collisions in tests.
+    """
+    scratch = Scratch(docs.sparkSession, "folded")
+    key = ["high", "low"]
+    same = _folded(docs, how, narrow, True).groupBy(*key, "body").agg(F.count("*").alias("times"), F.min("doc_id").alias("first_doc"))
+    found = scratch.write(same.where("times > 1").drop("times"), "repeated")
+    marks = _folded(docs, how, narrow, False).join(found, key).groupBy(F.col("doc_id").alias("mark_id")).agg(
+        F.collect_set(F.struct("body", (F.col("doc_id") == F.col("first_doc")).alias("first"))).alias("marks"))
+
+    def rebuild(text: str, marks: list) -> tuple[str, int, int, bool]:
+        gone = {m["body"]: m["first"] for m in marks}
+        raw = text.encode()
+        c = folds.cut(np.frombuffer(raw, np.uint8), np.array([len(raw)]), **how)
+        left, to, n, words, stretch = [], 0, 0, 0, []
+
+        def settle() -> None:
+            """Take the stretch out if it is long enough."""
+            nonlocal to, n, words
+            if not stretch:
+                return
+            a, b, size = stretch[0][0], stretch[-1][1], sum(x[2] for x in stretch)
+            if size >= least or raw.count(b"\n", a, b) > 1:
+                left.append(raw[to:a])
+                to, n, words = b, n + sum(x[3] for x in stretch), words + size
+            stretch.clear()
+
+        for a, b, size, lines in zip(c.start.tolist(), c.end.tolist(), c.words.tolist(), c.lines.tolist()):
+            first = gone.get(raw[a:b])
+            if first is None or first:
+                settle()
+                if first:
+                    gone[raw[a:b]] = False  # its first place stays
+                continue
+            stretch.append((a, b, size, lines))
+        settle()
+        if not n:
+            return text, 0, 0, False
+        kept = (b"".join(left) + raw[to:]).decode()
+        return kept, n, words, not kept.strip(" \t\n\v\f\r")
+
+    return _rebuilt(docs, marks, rebuild)
+
+
 def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return dedup_lines(table(spark, sf_dir, "documents").select("doc_id", "text"), long=None)
+    return dedup_folded(table(spark, sf_dir, "documents").select("doc_id", "text"))
