@@ -38,6 +38,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -149,7 +150,7 @@ def dedup_lines(docs: DataFrame, narrow: int = 64, min_left: int = MIN_LEFT, **h
     keys = scratch.write(repeated(docs, scratch, narrow, **how), "repeated")
     marks = _emit(docs, how, narrow).join(keys, ["high", "low"]).where("times > 1 or doc_id <> first_doc or body is not null").groupBy(
         F.col("doc_id").alias("mark_id")).agg(F.collect_set(F.struct("high", "low", "body", (F.col("doc_id") == F.col("first_doc")).alias("first"))).alias("marks"))
-    def rebuild(text: str, marks: list) -> tuple[str, int, int, bool]:
+    def rebuild(text: str, marks: list) -> tuple[str, int, int, bool] | None:
         gone = {(m["high"], m["low"], m["body"]): m["first"] for m in marks}
         lines, cut, words = text.split("\n"), set(), 0
         for a, b, high, low, body in _keys(text, **how):
@@ -162,15 +163,20 @@ def dedup_lines(docs: DataFrame, narrow: int = 64, min_left: int = MIN_LEFT, **h
             cut.update(range(a, b))
             words += len(body.split())
         if not cut:
-            return text, 0, 0, False
+            return None
         left = "\n".join(x for i, x in enumerate(lines) if i not in cut)
         return left, len(cut), words, len(left.split(None, min_left)) < min_left
 
-    return _rebuilt(docs, marks, rebuild)
+    def changed(texts: pa.Array, marks: pa.Array):
+        for i, (t, m) in enumerate(zip(texts.to_pylist(), marks.to_pylist())):
+            if t and m and (new := rebuild(t, m)):
+                yield i, *new
 
+    return _rebuilt(docs, marks, changed)
 
-def _rebuilt(docs: DataFrame, marks: DataFrame, rebuild) -> DataFrame:
-    """All rows and columns, text as ``rebuild`` makes it of a text and its marks, and the three columns it adds."""
+
+def _rebuilt(docs: DataFrame, marks: DataFrame, changed) -> DataFrame:
+    """All rows and columns, and the three that are added. changed: of texts and their marks, (row, text, removed lines, removed words, nothing left) of those that change."""
     names = docs.columns
     at = names.index("text")
     plain = docs.toDF(*[f"c{i}" for i in range(len(names))])  # no name can clash
@@ -180,10 +186,12 @@ def _rebuilt(docs: DataFrame, marks: DataFrame, rebuild) -> DataFrame:
 
     def run(batches):
         for b in batches:
-            texts, marks = b.column(at).to_pylist(), b.column(b.num_columns - 1).to_pylist()
-            new, n, w, out = zip(*[rebuild(t, m) if m and t else (t, 0, 0, False) for t, m in zip(texts, marks)]) if texts else [()] * 4
-            cols = [pa.array(new, b.schema.field(at).type) if i == at else b.column(i) for i in range(b.num_columns - 1)]
-            cols += [pa.array(n, pa.int64()), pa.array(w, pa.int64()), pa.array(out, pa.bool_())]
+            found = list(changed(b.column(at), b.column(b.num_columns - 1)))
+            rows = np.array([x[0] for x in found], np.int64)
+            n, w, out, mask = (np.zeros(b.num_rows, t) for t in (np.int64, np.int64, bool, bool))
+            mask[rows], n[rows], w[rows], out[rows] = True, [x[2] for x in found], [x[3] for x in found], [x[4] for x in found]
+            new = pc.replace_with_mask(b.column(at), pa.array(mask), pa.array([x[1] for x in found], b.schema.field(at).type))
+            cols = [new if i == at else b.column(i) for i in range(b.num_columns - 1)] + [pa.array(n), pa.array(w), pa.array(out)]
             yield pa.RecordBatch.from_arrays(cols, names=[*(f"c{i}" for i in range(len(names))), "removed_lines", "removed_words", "left_out"])
 
     out = wide.mapInArrow(run, schema)
@@ -223,12 +231,10 @@ def dedup_folded(docs: DataFrame, narrow: int = 64, least: int = LEAST, **how) -
     same = _folded(docs, how, narrow, True).groupBy(*key, "body").agg(F.count("*").alias("times"), F.min("doc_id").alias("first_doc"))
     found = scratch.write(same.where("times > 1").drop("times"), "repeated")
     marks = _folded(docs, how, narrow, False).join(found, key).groupBy(F.col("doc_id").alias("mark_id")).agg(
-        F.collect_set(F.struct("body", (F.col("doc_id") == F.col("first_doc")).alias("first"))).alias("marks"))
+        F.count("*").alias("n"), F.collect_set(F.struct("body", (F.col("doc_id") == F.col("first_doc")).alias("first"))).alias("marks"))
+    marks = marks.where(F.expr("n > size(marks) or exists(marks, m -> not m.first)")).drop("n")  # nothing goes from a text that has only first places
 
-    def rebuild(text: str, marks: list) -> tuple[str, int, int, bool]:
-        gone = {m["body"]: m["first"] for m in marks}
-        raw = text.encode()
-        c = folds.cut(np.frombuffer(raw, np.uint8), np.array([len(raw)]), **how)
+    def rebuild(raw: bytes, chunks: list, gone: dict) -> tuple[str, int, int, bool] | None:
         left, to, n, words, stretch = [], 0, 0, 0, []
 
         def settle() -> None:
@@ -242,21 +248,37 @@ def dedup_folded(docs: DataFrame, narrow: int = 64, least: int = LEAST, **how) -
                 to, n, words = b, n + sum(x[3] for x in stretch), words + size
             stretch.clear()
 
-        for a, b, size, lines in zip(c.start.tolist(), c.end.tolist(), c.words.tolist(), c.lines.tolist()):
-            first = gone.get(raw[a:b])
-            if first is None or first:
-                settle()
-                if first:
-                    gone[raw[a:b]] = False  # its first place stays
+        for chunk in chunks:
+            body = raw[chunk[0]:chunk[1]]
+            first = gone.get(body)
+            if first is False:
+                stretch.append(chunk)
                 continue
-            stretch.append((a, b, size, lines))
+            settle()
+            if first:
+                gone[body] = False  # its first place stays
         settle()
         if not n:
-            return text, 0, 0, False
+            return None
         kept = (b"".join(left) + raw[to:]).decode()
         return kept, n, words, not kept.strip(" \t\n\v\f\r")
 
-    return _rebuilt(docs, marks, rebuild)
+    def changed(texts: pa.Array, marks: pa.Array):
+        own = np.flatnonzero(marks.is_valid().to_numpy(zero_copy_only=False))
+        marks = marks.take(pa.array(own))
+        bodies, firsts = (x.to_pylist() for x in marks.flatten().flatten())
+        upto = np.append(0, np.cumsum(marks.value_lengths().to_numpy())).tolist()
+        for row, data, ends in folds.slices(texts.take(pa.array(own))):
+            c = folds.cut(data, ends, **how)
+            at, starts = np.searchsorted(c.doc, np.arange(len(ends) + 1)).tolist(), np.append(0, ends).tolist()
+            for k in range(len(ends)):
+                a, b, base = at[k], at[k + 1], starts[k]
+                chunks = list(zip((c.start[a:b] - base).tolist(), (c.end[a:b] - base).tolist(), c.words[a:b].tolist(), c.lines[a:b].tolist()))
+                x, y = upto[row + k], upto[row + k + 1]
+                if new := rebuild(data[base:starts[k + 1]].tobytes(), chunks, dict(zip(bodies[x:y], firsts[x:y]))):
+                    yield int(own[row + k]), *new
+
+    return _rebuilt(docs, marks, changed)
 
 
 def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
