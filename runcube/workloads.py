@@ -165,10 +165,29 @@ def _(spark, sf):
     return codec.forward_map(s.seg, s.cube, spark.range(s.cube.cells).withColumnRenamed("id", "lp")).drop("measure")
 
 
-@query("compression_stats")
+_STORED = ("c_orders", "c_line", "c_line_month", "c_events", "c_part", "c_supp", "c_docs")
+
+
+def _segment_sql(cards: str, axes: int, target: int) -> str:
+    """Cells of a segment of a cube whose cardinalities are a list."""
+    suffix = f"coalesce(list_max(list_filter(list_transform(range(1, {axes + 1}), lambda j: list_aggregate({cards}[{axes + 1} - j:], 'product')), lambda s: s <= {target})), 1)::BIGINT"
+    return f"(CASE WHEN {suffix} < list_aggregate({cards}, 'product') THEN {suffix} * greatest(1, {target} // {suffix}) ELSE {suffix} END)"
+
+
+def _stored_sql(name: str, mode: str) -> str:
+    axes = len(tables.shape(name)[1])
+    cells, cards = " * ".join(f"c{i}" for i in range(axes)), "[" + ", ".join(f"c{i}" for i in range(axes)) + "]"
+    again = "AND lag(v) OVER w = v" * (mode == "rle")
+    return f"""SELECT '{name}' AS cube, '{mode}' AS mode, items::BIGINT AS items, runs::BIGINT AS runs, kept::BIGINT AS kept, cells::BIGINT AS cells, round((items + 2 * runs)::DOUBLE / cells, 6) AS stored_ratio
+        FROM (SELECT count(*) AS kept, sum(s) AS runs, {'sum(s)' if mode == 'rle' else 'count(*)'} AS items, any_value(cells) AS cells FROM
+            (SELECT cells, CASE WHEN lag(lp) OVER w = lp - 1 {again} THEN 0 ELSE 1 END AS s FROM (WITH {coded(name)} SELECT {lp_sql(tuple(range(axes)))} AS lp, cnt AS v, {cells} AS cells, {_segment_sql(cards, axes, 4096)} AS width FROM z, c WHERE cnt <> 0)
+             WINDOW w AS (PARTITION BY lp // width ORDER BY lp)))"""
+
+
+@query("compression_stats", " UNION ALL ".join(f"SELECT * FROM ({_stored_sql(n, m)})" for n in _STORED for m in ("constant", "rle")))
 def _(spark, sf):
     out = None
-    for name in ("c_orders", "c_line", "c_line_month", "c_events", "c_part", "c_supp", "c_docs"):
+    for name in _STORED:
         for mode in ("constant", "rle"):
             s = tables.load(spark, sf, name, ("cnt",), mode=mode)
             one = codec.stats(s.seg, s.cube).select(F.lit(name).alias("cube"), F.lit(mode).alias("mode"), "items", "runs", "kept", "cells", "stored_ratio")
@@ -595,7 +614,43 @@ def _(spark, sf):
     return out
 
 
-@query("chooser_grid")
+def _chooser_sql() -> str:
+    """Every order of five axes: its slab, its fewest subruns by trying each set of fixed axes, its block swap by trying each, and what each rule takes."""
+    names = [d.name for d in tables.shape("c_orders")[1]]
+    five = ", ".join(f"range(5) t{k}(i{k})" for k in range(5))
+    apart = " AND ".join(f"i{a} <> i{b}" for a in range(5) for b in range(a))
+
+    def product(of):
+        return f"coalesce(list_aggregate({of}, 'product'), 1)::BIGINT"
+
+    def least(fan, n):
+        return f"list_min(list_filter(range(0, 40), lambda r: {fan}::DOUBLE ** r >= {n}))"
+
+    def first(*keys):
+        """The method that comes first by the keys' lists, then as listed."""
+        rows = ", ".join("[" + ", ".join(f"{k}.{m}::DOUBLE" for k in keys) + f", {n}]" for n, m in enumerate(cost.METHODS))
+        return f"['{"', '".join(cost.METHODS)}'][list_min([{rows}])[{len(keys) + 1}]::BIGINT + 1]"
+
+    return f"""WITH {coded('c_orders')}, a AS (SELECT [c0, c1, c2, c3, c4] AS c, n, ceil(n / 64.0)::BIGINT AS blocks FROM c, (SELECT count(*) AS n FROM z WHERE cnt <> 0)),
+    o AS (SELECT [i0, i1, i2, i3, i4] AS o FROM {five} WHERE {apart}),
+    m AS (SELECT *, list_filter(range(0, 5), lambda k: o[k + 1] <> k) AS moved, list_transform(o, lambda x: c[x + 1]) AS turned FROM o, a),
+    s AS (SELECT *, {product('c[list_min(moved) + 1:]')} AS slab, {product('c[list_max(moved) + 2:]')} AS unit,
+        (SELECT min({product('list_transform(list_filter(range(0, 5), lambda x: (k >> x) & 1 = 1), lambda x: c[x + 1])')}) FROM range(32) f(k)
+         WHERE list_filter(o, lambda x: (k >> x) & 1 = 0) = list_sort(list_filter(o, lambda x: (k >> x) & 1 = 0))) AS runs, {_segment_sql('c', 5, 4096)} AS width, {_segment_sql('turned', 5, 4096)} AS width_after FROM m),
+    w AS (SELECT x, y, t, range(0, x) || range(y, t) || range(x, y) || range(t, 5) AS o FROM range(5) a(x), range(5) b(y), range(6) d(t) WHERE x < y AND y < t),
+    p AS (SELECT s.*, w.x IS NOT NULL AS swap, CASE WHEN w.x IS NULL THEN 1 ELSE {product('c[1:w.x]')} END AS points, CASE WHEN w.x IS NULL THEN 1 ELSE {product('c[w.y + 1:w.t]')} END AS buckets FROM s LEFT JOIN w USING (o)),
+    q AS (SELECT *, slab <= budget AS slab_fits, swap AND buckets * 64 <= greatest(budget, 512) AS bucket_fits, CASE WHEN slab // unit <= budget THEN 1 ELSE 0 END AS blocks_fit FROM p, (SELECT unnest([100, 1000, 10000, 1000000])::BIGINT AS budget)),
+    i AS (SELECT *, {{'sort': 2 * ({least(8, 'blocks')} * (blocks - 1) + 1), 'slab': CASE WHEN slab_fits THEN 2 * blocks ELSE 'inf'::DOUBLE END, 'merge': 2 * ({least(8, 'runs')} * (blocks - 1) + 1), 'bucket': CASE WHEN bucket_fits THEN 4 * blocks + points * buckets ELSE 'inf'::DOUBLE END}} AS io,
+        {{'sort': n * (16 + {least(2, 'n')}), 'slab': n * 16, 'merge': n * (16 + {least(2, 'runs')}), 'bucket': n * 8}} AS cpu,
+        {{'sort': 2.0 * n, 'slab': CASE WHEN blocks_fit = 0 THEN 'inf'::DOUBLE WHEN width % slab = 0 AND width = width_after THEN 0 ELSE n::DOUBLE END,
+          'merge': CASE WHEN runs <= 1 << 20 THEN n * (1 + ln(1 + runs) / 64) + runs ELSE 'inf'::DOUBLE END, 'bucket': CASE WHEN bucket_fits AND points * buckets <= 1 << 20 THEN n * (1 + ln(1 + buckets) / 64) ELSE 'inf'::DOUBLE END}} AS shuffled FROM q)
+    SELECT list_aggregate(list_transform(o, lambda x: ['{"', '".join(names)}'][x + 1]), 'string_agg', ',') AS request, budget, rule, CASE WHEN len(moved) = 0 THEN 'none'
+        WHEN rule = 'exact' THEN {first('io', 'cpu')} WHEN rule = 'spark' THEN {first('shuffled', 'io', 'cpu')}
+        WHEN slab_fits THEN 'slab' WHEN bucket_fits AND blocks > 1 AND ln(runs) / ln(8) > (points * buckets + 2)::DOUBLE / (blocks - 1) + 2 THEN 'bucket' WHEN blocks > runs THEN 'merge' ELSE 'sort' END AS method
+    FROM i, (SELECT unnest(['printed', 'exact', 'spark']) AS rule)"""
+
+
+@query("chooser_grid", _chooser_sql())
 def _(spark, sf):
     """Each order of the orders cube under four memory budgets and three rules."""
     s = tables.load(spark, sf, "c_orders", ("cnt",))
