@@ -11,7 +11,9 @@ document that holds it, but for a few lines at its edges. A chunk has at least
 two folded lines; a text of one folded line has no chunk.
 
 Words are stretches of bytes other than blanks (space, tab to carriage return).
-Chunks follow on and together are the whole text, blanks included.
+Chunks follow on and together are the whole text, blanks included. Short texts
+are worked off together; a long one alone, in arrays of some 30 to 60 times its
+bytes (measured at 10 MB).
 """
 
 from __future__ import annotations
