@@ -1,8 +1,16 @@
 """Queries on tables of other sizes than the given ones."""
 
+import random
+
 import duckdb
+import pytest
+from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
+from runcube.functions import codec
+from runcube.model import Axis, Cube, Env
+from runcube.operators import transpose
+from tests.test_transpose import rows
 
 
 def both(spark, sf_dir, tables, name):
@@ -23,3 +31,17 @@ def test_many_measures_with_a_last_row_that_is_not_full(spark, sf, tmp_path):
         spark.read.parquet(f"{sf}/embeddings.parquet").where(f"vec_id < {n}").write.parquet(f"{part}/embeddings.parquet")
         got, want = both(spark, part, ["embeddings"], "tr_many_measures")
         assert len(got) > 60 * n and got == want
+
+
+@pytest.mark.parametrize("mode", ["constant", "rle"])
+def test_slab_beyond_the_room(spark, mode):
+    """Twenty million places are more than the 2^24 of a call without an environment."""
+    random.seed(7)
+    for cards, order in (((2, 5000, 4000), (0, 2, 1)), ((5000, 4000, 3), (1, 0, 2)), ((200, 300, 400), (2, 1, 0))):
+        cube = Cube(tuple(Axis(f"a{i}", c, "code") for i, c in enumerate(cards)), ("x", "y"), mode=mode, target=512)
+        starts = sorted(random.sample(range(0, cube.cells - 4000, 1000), 60))
+        cells = [(m, s + k, k // 700 + i % 2 + 1) for m in cube.measures for i, s in enumerate(starts) for k in range(0, 2000, 1 if i < 3 else 97)]
+        seg = codec.compress(spark.createDataFrame(sorted(set(cells)), "measure string, lp long, v long").groupBy("measure", "lp").agg(F.max("v").alias("v")), cube)
+        assert rows(transpose.slab_scatter(seg, cube, order)[0]) == rows(transpose.tag_sort(seg, cube, order)[0])
+        with pytest.raises(MemoryError):
+            transpose.slab_scatter(seg, cube, order, Env(memory=1 << 22))
