@@ -45,3 +45,11 @@ def test_slab_beyond_the_room(spark, mode):
         assert rows(transpose.slab_scatter(seg, cube, order)[0]) == rows(transpose.tag_sort(seg, cube, order)[0])
         with pytest.raises(MemoryError):
             transpose.slab_scatter(seg, cube, order, Env(memory=1 << 22))
+
+
+@pytest.mark.parametrize("name", ["tr_move_right_events_slab", "tr_swap_events_slab"])
+def test_events_of_many_users(spark, sf, tmp_path, name):
+    e = spark.read.parquet(f"{sf}/events.parquet")
+    e.withColumn("user_id", F.col("user_id") + F.col("event_id") % 2 * 25_000).write.parquet(f"{tmp_path}/events.parquet")
+    got, want = both(spark, tmp_path, ["events"], name)
+    assert got and got == want
