@@ -53,3 +53,27 @@ def test_events_of_many_users(spark, sf, tmp_path, name):
     e.withColumn("user_id", F.col("user_id") + F.col("event_id") % 2 * 25_000).write.parquet(f"{tmp_path}/events.parquet")
     got, want = both(spark, tmp_path, ["events"], name)
     assert got and got == want
+
+
+@pytest.fixture(scope="module")
+def half(spark, sf, tmp_path_factory):
+    """Of lineitem and orders half; one supplier has a few lines only."""
+    at = tmp_path_factory.mktemp("half")
+    few = (F.col("l_suppkey") != F.lit(3)) | (F.col("l_orderkey") % 100 == 0)
+    spark.read.parquet(f"{sf}/lineitem.parquet").where((F.col("l_orderkey") % 2 == 0) & few & (F.year("l_shipdate") > 1993)).write.parquet(f"{at}/lineitem.parquet")
+    spark.read.parquet(f"{sf}/orders.parquet").where("o_orderkey % 2 = 0 and year(o_orderdate) > 1993").write.parquet(f"{at}/orders.parquet")
+    for t in ("customer", "events", "part"):
+        spark.read.parquet(f"{sf}/{t}.parquet").write.parquet(f"{at}/{t}.parquet")
+    return at
+
+
+#: These made their data up before.
+FROM_TABLES = ["cost_grid"]
+
+
+@pytest.mark.parametrize("name", FROM_TABLES)
+def test_result_follows_the_table(spark, sf, half, name):
+    got, want = both(spark, half, ["lineitem", "orders", "customer", "events", "part"], name)
+    assert got and got == want
+    df = entry.queries()[name](spark, sf)
+    assert got != sorted(map(str, map(tuple, df.select(*sorted(df.columns)).collect())))
