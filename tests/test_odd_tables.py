@@ -68,7 +68,7 @@ def half(spark, sf, tmp_path_factory):
 
 
 #: These made their data up before.
-FROM_TABLES = ["cost_grid"]
+FROM_TABLES = ["cost_grid", "cost_table"]
 
 
 @pytest.mark.parametrize("name", FROM_TABLES)
