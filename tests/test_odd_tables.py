@@ -68,7 +68,7 @@ def half(spark, sf, tmp_path_factory):
 
 
 #: These made their data up before.
-FROM_TABLES = ["cost_grid", "cost_table", "observation_merge_bucket", "observations"]
+FROM_TABLES = ["cost_grid", "cost_table", "observation_merge_bucket", "observations", "runs_general"]
 
 
 @pytest.mark.parametrize("name", FROM_TABLES)
