@@ -68,7 +68,7 @@ def half(spark, sf, tmp_path_factory):
 
 
 #: These made their data up before.
-FROM_TABLES = ["cost_grid", "cost_table", "observation_merge_bucket", "observations", "runs_general", "runs_move_right", "runs_swap"]
+FROM_TABLES = ["cost_grid", "cost_table", "observation_merge_bucket", "observations", "runs_general", "runs_move_right", "runs_swap", "runs_swap_chained"]
 
 
 @pytest.mark.parametrize("name", FROM_TABLES)
