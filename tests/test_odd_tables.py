@@ -47,6 +47,23 @@ def test_slab_beyond_the_room(spark, mode):
             transpose.slab_scatter(seg, cube, order, Env(memory=1 << 22))
 
 
+@pytest.mark.parametrize("mode", ["constant", "rle"])
+def test_slab_of_stretches_with_few_items(spark, mode):
+    """Ids far apart leave stretches with an item or two: no group is made for each, and one that fills several batches stays whole."""
+    random.seed(11)
+    cube = Cube((Axis("a", 3, "code"), Axis("b", 900_000, "code"), Axis("c", 40, "code")), ("x", "y"), mode=mode, target=512)
+    few, full = random.sample(range(cube.cells), 1000), [40 * k + 5 for k in range(1000)]
+    cells = [(m, lp, lp % 3 + 1) for m in cube.measures for lp in sorted({*few, *full})]
+    seg = codec.compress(spark.createDataFrame(cells, "measure string, lp long, v long"), cube)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 64)
+    try:
+        out = transpose.slab_scatter(seg, cube, (0, 2, 1))[0]
+        assert rows(out) == rows(transpose.tag_sort(seg, cube, (0, 2, 1))[0])
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    assert "FlatMapGroupsInArrow" not in out._jdf.queryExecution().toString()
+
+
 @pytest.mark.parametrize("name", ["tr_move_right_events_slab", "tr_swap_events_slab"])
 def test_events_of_many_users(spark, sf, tmp_path, name):
     e = spark.read.parquet(f"{sf}/events.parquet")
